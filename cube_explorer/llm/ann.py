@@ -78,7 +78,7 @@ def fit(sample: np.ndarray, lists: int = LISTS, parts: int = PARTS, codes: int =
     The sample is sparser than the table, so that its k nearest lie farther from a query and spread over more lists than the
     table's do: the probes it asks for are on the safe side.
     """
-    centroids = kmeans(sample, min(lists, len(sample)))
+    centroids = kmeans(sample, min(lists, max(1, len(sample) // (4 * k))))
     width = -(-sample.shape[1] // parts)
     index = Index(centroids, np.zeros((parts, 1, width)), len(centroids))
     own = index.assign(sample)
@@ -129,15 +129,19 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 20, sample: int = SA
         return pd.Series(index.assign(_vectors(x)), dtype="int32")
 
     seen = np.array([r.embedding for r in picked], np.float64)
+    seen_list = index.assign(seen)
 
     @F.pandas_udf("lists array<int>, floor double")
     def probe(x: pd.Series) -> pd.DataFrame:
-        """The lists to probe, and a score that the k-th neighbour has at least: the sample holds k others as near as that."""
+        """The lists to probe, and a score under which no row can be among the k best: 2k rows of the sample, in these lists, beat it."""
         q = _vectors(x)
-        floor = np.full(len(q), -np.inf)
-        if len(seen) > k and len(q):
-            floor = np.concatenate([-np.partition(-(q[i : i + 256] @ seen.T), k, axis=1)[:, k] for i in range(0, len(q), 256)]) - 1e-9
-        return pd.DataFrame({"lists": list(index.nearest_lists(q).astype(np.int32)) if len(q) else [], "floor": floor})
+        near, floor = index.nearest_lists(q), np.full(len(q), -np.inf)
+        for at in range(0, len(q) if len(seen) > 2 * k else 0, 256):
+            probed = np.zeros((len(q[at : at + 256]), len(index.centroids)), bool)
+            np.put_along_axis(probed, near[at : at + 256], True, 1)
+            scores = np.where(probed[:, seen_list], q[at : at + 256] @ seen.T, -np.inf)
+            floor[at : at + 256] = -np.partition(-scores, 2 * k, axis=1)[:, 2 * k] - 1e-9
+        return pd.DataFrame({"lists": list(near.astype(np.int32)), "floor": floor})
 
     indexed = materialise(rows.withColumn("list", assign("embedding")), "lists")
     sizes = indexed.groupBy("list").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"))

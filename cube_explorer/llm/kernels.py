@@ -41,8 +41,9 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _pow, _inv
 
 
-def _block(blob: bytes | memoryview, lower: bool, space: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Hash, start and end of each word of a block that neither starts nor ends inside a word."""
+def _block(blob: bytes | memoryview, lower: bool, space: np.ndarray, stems: tuple[int, ...] = ()) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Hash, start and end of each word of a block that neither starts nor ends inside a word; with ``stems`` a row of hashes
+    for the word and one for each length, of so many first bytes."""
     a = np.frombuffer(blob, np.uint8)
     word = ~space[a]
     edge = np.flatnonzero(np.diff(np.concatenate(([False], word, [False])).astype(np.int8)))
@@ -52,9 +53,9 @@ def _block(blob: bytes | memoryview, lower: bool, space: np.ndarray) -> tuple[np
     total[0] = 0
     with np.errstate(over="ignore"):
         np.cumsum((_BYTE_LOWER if lower else _BYTE)[a] * power[: len(a)], out=total[1:])
-        h = (total[ends] - total[starts]) * inverse[starts]
-        h = mix(h + (ends - starts).astype(np.uint64) * _U(0x9E3779B97F4A7C15))
-    return h, starts, ends
+        shift = inverse[starts]
+        h = [mix((total[to] - total[starts]) * shift + (to - starts).astype(np.uint64) * _U(0x9E3779B97F4A7C15)) for to in (ends, *(np.minimum(ends, starts + n) for n in stems))]
+    return np.stack(h) if stems else h[0], starts, ends
 
 
 def _cut(blob: bytes, at: int) -> int:
@@ -68,10 +69,11 @@ def _cut(blob: bytes, at: int) -> int:
     return len(blob)
 
 
-def word_hashes(texts: list[bytes], lower: bool = True, terms: bool = False) -> tuple[np.ndarray, np.ndarray]:
+def word_hashes(texts: list[bytes], lower: bool = True, terms: bool = False, stems: tuple[int, ...] = ()) -> tuple[np.ndarray, np.ndarray]:
     """The hashes of all words in order, and where each text's words begin in them (one more entry than texts).
 
     Works through about 1 MB at a time; a word longer than that is hashed whole. ``terms``: punctuation separates too.
+    With ``stems`` the hashes have a row for the words and one for each length of first bytes.
     """
     space = _PUNCTUATION if terms else _SPACE
     out, counts, at = [], [], 0
@@ -80,9 +82,9 @@ def word_hashes(texts: list[bytes], lower: bool = True, terms: bool = False) ->
             blob, pos, n = texts[at], 0, 0
             while pos < len(blob):
                 end = _cut(blob, min(len(blob), pos + _BLOCK))
-                h = _block(memoryview(blob)[pos:end], lower, space)[0]
+                h = _block(memoryview(blob)[pos:end], lower, space, stems)[0]
                 out.append(h)
-                n, pos = n + len(h), end
+                n, pos = n + h.shape[-1], end
             counts.append(np.array([n]))
             at += 1
             continue
@@ -92,12 +94,12 @@ def word_hashes(texts: list[bytes], lower: bool = True, terms: bool = False) ->
             at += 1
         at = max(at, begin + 1)
         group = texts[begin:at]
-        h, starts, _ = _block(b"\n".join(group), lower, space)
+        h, starts, _ = _block(b"\n".join(group), lower, space, stems)
         first = np.cumsum([0, *(len(t) + 1 for t in group)])
         out.append(h)
         counts.append(np.diff(np.searchsorted(starts, first)))
     n = np.concatenate(counts) if counts else np.zeros(0, np.int64)
-    return np.concatenate(out) if out else np.zeros(0, np.uint64), np.concatenate(([0], np.cumsum(n))).astype(np.int64)
+    return np.concatenate(out, axis=-1) if out else np.zeros((1 + len(stems), 0) if stems else 0, np.uint64), np.concatenate(([0], np.cumsum(n))).astype(np.int64)
 
 
 _STEP = _rng.integers(1, 2**63, 64, dtype=np.uint64) | _U(1)

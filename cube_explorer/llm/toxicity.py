@@ -18,6 +18,8 @@ THRESHOLD = 0.7
 PLACES = 1 << 18
 #: The fit is on a bounded sample: so many confirmed positives, and so many texts without regard to labels, by hash order.
 POSITIVES, UNLABELLED = 3000, 6000
+#: Besides whole terms, their first bytes count, so that forms of one stem share a weight.
+STEMS = (4, 5)
 #: Terms that the model weighs: those that set the positives most apart.
 TERMS = 1024
 
@@ -31,13 +33,13 @@ class Model:
 
     def scores(self, texts: list[bytes]) -> np.ndarray:
         """Probability that each text is toxic; a term counts once a text."""
-        words, at = word_hashes(texts, terms=True)
+        words, at = word_hashes(texts, terms=True, stems=STEMS)
         slot = np.full(PLACES, -1, np.int32)
         slot[self.terms] = np.arange(len(self.terms))
-        own = slot[(words % np.uint64(PLACES)).astype(np.int64)]
-        hit = np.flatnonzero(own >= 0)
+        own = slot[(words % np.uint64(PLACES)).astype(np.int32)]
+        row, hit = np.nonzero(own >= 0)
         doc = np.searchsorted(at, hit, side="right") - 1
-        seen = np.unique(doc * len(self.terms) + own[hit]) if len(hit) else hit
+        seen = np.unique(doc * len(self.terms) + own[row, hit]) if len(hit) else hit
         total = np.bincount(seen // max(1, len(self.terms)), self.weights[seen % max(1, len(self.terms))], len(texts)) + self.bias
         return 1.0 / (1.0 + np.exp(-np.clip(total, -40, 40)))
 
@@ -48,9 +50,9 @@ def held_out(doc_id: Column) -> Column:
 
 
 def _places(texts: list[bytes]) -> list[np.ndarray]:
-    words, at = word_hashes(texts, terms=True)
+    words, at = word_hashes(texts, terms=True, stems=STEMS)
     place = (words % np.uint64(PLACES)).astype(np.int32)
-    return [np.unique(place[s:e]) for s, e in zip(at[:-1], at[1:], strict=True)]
+    return [np.unique(place[:, s:e]) for s, e in zip(at[:-1], at[1:], strict=True)]
 
 
 def _sigmoid(x: np.ndarray) -> np.ndarray:
