@@ -17,7 +17,7 @@ THRESHOLD = 0.7
 #: Hash places of the terms.
 PLACES = 1 << 18
 #: The fit is on a bounded sample: so many confirmed positives, and so many texts without regard to labels, by hash order.
-POSITIVES, UNLABELLED = 3000, 6000
+POSITIVES, UNLABELLED = 3000, 12_000
 #: Besides whole terms, their first bytes count, so that forms of one stem share a weight.
 STEMS = (4, 5)
 #: Terms that the model weighs: those that set the positives most apart.
@@ -77,20 +77,21 @@ def select_terms(positive: list[np.ndarray], unlabelled: list[np.ndarray], most:
     z = np.abs(p / n - u / m) / np.sqrt(both * (1 - both) * (1 / n + 1 / m))
     z[p + u < 5] = 0
     best = np.argsort(-z, kind="stable")[:most]
-    return np.sort(best[z[best] > 3.0])
+    return np.sort(best[z[best] > 4.0])
 
 
-def nonnegative_pu(positive: np.ndarray, unlabelled: np.ndarray, prior: float, epochs: int = 80, batch: int = 512, rate: float = 0.02, decay: float = 1e-4, seed: int = 7) -> tuple[np.ndarray, float]:
+def nonnegative_pu(positive: np.ndarray, unlabelled: np.ndarray, prior: float, epochs: int = 60, batch: int = 512, rate: float = 0.02, decay: float = 5e-4, seed: int = 7) -> tuple[np.ndarray, float]:
     """A linear model by the prior-corrected risk with logistic loss.
 
     Risk: ``prior * loss(P as positive) + max(0, loss(U as negative) - prior * loss(P as negative))``. Where a
     batch takes the second part below zero, the step goes back up on it, which keeps the model from fitting the unlabelled
-    texts as all negative.
+    texts as all negative. The mean over the second half of the epochs is returned.
     """
     r = np.random.default_rng(seed)
     w, b = np.zeros(positive.shape[1], np.float64), float(np.log(prior / (1 - prior)))
     m, v, step = np.zeros(len(w) + 1), np.zeros(len(w) + 1), 0
-    for _ in range(epochs):
+    mean, taken = np.zeros(len(w) + 1), 0
+    for epoch in range(epochs):
         order_p, order_u = r.permutation(len(positive)), r.permutation(len(unlabelled))
         parts = max(1, len(unlabelled) // batch)
         for part_p, part_u in zip(np.array_split(order_p, parts), np.array_split(order_u, parts), strict=True):
@@ -110,7 +111,45 @@ def nonnegative_pu(positive: np.ndarray, unlabelled: np.ndarray, prior: float, e
             m, v = 0.9 * m + 0.1 * grad, 0.999 * v + 0.001 * grad**2
             move = rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
             w, b = w - move[:-1], b - move[-1]
-    return w, float(b)
+        if epoch >= epochs // 2:
+            mean, taken = mean + np.append(w, b), taken + 1
+    return (mean / taken)[:-1], float((mean / taken)[-1])
+
+
+def calibrate(positive: np.ndarray, unlabelled: np.ndarray, prior: float, rounds: int = 50) -> tuple[float, float]:
+    """Scale and shift that make the logits of texts outside the fit probabilities: the minimum of the same risk without
+    its bound, which is convex in two numbers and has too few of them to overfit; Newton steps with a small ridge."""
+    theta = np.array([1.0, 0.0])
+    p, u = (np.stack([g, np.ones(len(g))], 1) for g in (positive, unlabelled))
+
+    def risk(t: np.ndarray) -> float:
+        return float(np.logaddexp(0, u @ t).mean() - prior * (p @ t).mean() + 1e-3 * (t[0] - 1) ** 2)
+
+    for _ in range(rounds):
+        s = _sigmoid(u @ theta)
+        grad = u.T @ s / len(u) - prior * p.mean(0) + np.array([2e-3 * (theta[0] - 1), 0])
+        bend = (u * (s * (1 - s))[:, None]).T @ u / len(u) + np.diag([2e-3, 1e-6])
+        move, step = np.linalg.solve(bend, grad), 1.0
+        while step > 1e-4 and risk(theta - step * move) > risk(theta):
+            step /= 2
+        theta = theta - step * move
+        if np.abs(step * move).max() < 1e-7:
+            break
+    if not prior / 3 <= _sigmoid(u @ theta).mean() <= 3 * prior or theta[0] <= 0:
+        return 1.0, 0.0  # a sample too small to say
+    return float(theta[0]), float(theta[1])
+
+
+def train(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float) -> Model:
+    """Terms and weights from three quarters of the sample, scale and shift from the rest (from all of it if that's too small)."""
+    fit_p, fit_u = ([x for i, x in enumerate(part) if i % 4] for part in (positive, unlabelled))
+    rest_p, rest_u = positive[::4], unlabelled[::4]
+    if len(rest_p) < 20:
+        fit_p, fit_u, rest_p, rest_u = positive, unlabelled, positive, unlabelled
+    terms = select_terms(fit_p, fit_u)
+    w, b = nonnegative_pu(_matrix(fit_p, terms), _matrix(fit_u, terms), prior)
+    scale, shift = calibrate(_matrix(rest_p, terms) @ w + b, _matrix(rest_u, terms) @ w + b, prior)
+    return Model(terms, w * scale, b * scale + shift, prior)
 
 
 def fit(docs: DataFrame, labels: DataFrame, positives: int = POSITIVES, unlabelled: int = UNLABELLED, id_col: str = "doc_id", text_col: str = "text") -> Model:
@@ -139,9 +178,7 @@ def fit(docs: DataFrame, labels: DataFrame, positives: int = POSITIVES, unlabell
     texts = docs.selectExpr(f"cast(`{id_col}` as long) doc_id", f"`{text_col}` t").join(F.broadcast(chosen), F.col("doc_id") == F.col("_id"), "left_semi")
     rows = sorted(((r.doc_id, np.array(r.places, np.int32)) for r in texts.mapInArrow(run, "doc_id long, places array<int>").toLocalIterator()), key=lambda x: (x[0], len(x[1])))
     p, u = ([x for i, x in rows if (i, part) in picked] for part in (1, 0))
-    terms = select_terms(p, u)
-    w, b = nonnegative_pu(_matrix(p, terms), _matrix(u, terms), prior)
-    return Model(terms, w, b, prior)
+    return train(p, u, prior)
 
 
 SCHEMA = "doc_id long, score double"
