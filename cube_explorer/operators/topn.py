@@ -63,6 +63,10 @@ def cells(store: DataFrame, spec: CubeSpec, n: int = 10, kind: str = "two_sided"
 # --- N at once -------------------------------------------------------------------------------------------------------
 
 
+#: Ratios that keep the answer within 2 % of the optimum on small trees; the one-sided gain needs a finer grid.
+RATIOS = {"two_sided": 17, "literal": 33}
+
+
 def grid(g: int = 17, widest: float = 32.0) -> np.ndarray:
     """Ratios that a chosen row may have in the search, geometric around 1."""
     return np.exp(np.linspace(-math.log(widest), math.log(widest), g))
@@ -95,14 +99,15 @@ def leaves(paths: list[tuple], a: np.ndarray, e: np.ndarray, n: int, kind: str,
     lift = own[:, None] - v
     k = min(n, len(paths))
     order = np.argsort(-lift, axis=0, kind="stable")[:k]
-    add = np.concatenate([np.zeros((1, v.shape[1])), np.maximum(np.cumsum(np.take_along_axis(lift, order, 0), 0), 0)])
-    worth = np.full((v.shape[1], n + 1), 0.0)
+    gains = np.maximum(np.take_along_axis(lift, order, 0), 0.0)  # a row that would lose is left out
+    add = np.concatenate([np.zeros((1, v.shape[1])), np.cumsum(gains, axis=0)])
+    worth = np.empty((v.shape[1], n + 1))
     worth[:, : k + 1] = base[:, None] + add.T
     worth[:, k + 1 :] = worth[:, k : k + 1]
     rows = []
     for g in range(v.shape[1]):
-        mine = [(paths[i], int(at[i])) for i in order[:, g]]
-        rows.append([tuple(mine[: min(j, k)]) for j in range(n + 1)])
+        mine = [(paths[i], int(at[i])) for i, x in zip(order[:, g], gains[:, g], strict=True) if x > 0]
+        rows.append([tuple(mine[:j]) for j in range(n + 1)])
     return Table(worth, rows)
 
 
@@ -139,7 +144,7 @@ def fold(path: tuple, tables: list[Table]) -> Table:
     return choose(out, path)
 
 
-def one_pass(store: DataFrame, spec: CubeSpec, n: int = 10, order: Sequence[str] | None = None, kind: str = "two_sided", ratios: int = 17, within: ViewSpec | None = None) -> DataFrame:
+def one_pass(store: DataFrame, spec: CubeSpec, n: int = 10, order: Sequence[str] | None = None, kind: str = "two_sided", ratios: int | None = None, within: ViewSpec | None = None) -> DataFrame:
     """At most ``n`` sums along one roll-up order that are nested or disjoint and together teach most; each cell counts for the
     finest of them that covers it. ``actual, expected, gain, n_cells`` of each are those of the part that's left to it.
 
@@ -148,7 +153,7 @@ def one_pass(store: DataFrame, spec: CubeSpec, n: int = 10, order: Sequence[str]
     """
     order = list(order or [level for d in spec.dimensions for level in reversed(d.levels)])
     part = store.where(inside(within)) if within else store
-    r = grid(ratios)
+    r = grid(ratios or RATIOS[kind])
     flat = part.groupBy(*order).agg(F.sum("actual").cast("double").alias("actual"), F.sum(F.col("expected") * F.col("n_cells")).alias("expected"))
     depth = len(order) - 1
     keys = [f"_{i}" for i in range(len(order))]
@@ -196,7 +201,7 @@ def _scored(part: DataFrame, order: Sequence[str], chosen: list[tuple], kind: st
     return out.orderBy(F.desc("gain"), *order)
 
 
-def best_of(store: DataFrame, spec: CubeSpec, n: int, orders: Sequence[Sequence[str]], kind: str = "two_sided", ratios: int = 17) -> DataFrame:
+def best_of(store: DataFrame, spec: CubeSpec, n: int, orders: Sequence[Sequence[str]], kind: str = "two_sided", ratios: int | None = None) -> DataFrame:
     """The pass along several roll-up orders, and the answer that teaches most."""
     answers = [one_pass(store, spec, n, o, kind, ratios) for o in orders]
     worth = [a.agg(F.coalesce(F.sum("gain"), F.lit(0.0)).alias("g")).first().g for a in answers]
