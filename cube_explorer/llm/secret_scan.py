@@ -9,7 +9,6 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from .common import as_texts, slices
 
@@ -141,13 +140,15 @@ def redact(docs: DataFrame, text_col: str = "text", length_col: str = "n_chars")
     Every row stays, in the same columns; a null text stays null, and a text without secrets keeps both columns as they are.
     """
 
-    @F.pandas_udf("string")
-    def clean(texts):  # type: ignore[no-untyped-def]
-        return texts.map(lambda t: None if t is None else redacted(t))
-
-    done = docs.withColumn("_clean", clean(F.col(text_col)))
-    changed = ~F.col("_clean").eqNullSafe(F.col(text_col))
-    out = {text_col: F.col("_clean")}
-    if length_col in docs.columns:
-        out[length_col] = F.when(changed, F.length("_clean").cast(docs.schema[length_col].dataType)).otherwise(F.col(length_col))
-    return done.withColumns(out).select(*docs.columns)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, text_col):
+            before = batch.column(text_col).to_pylist()
+            after = [None if t is None else redacted(t) for t in before]
+            columns = dict(zip(batch.schema.names, batch.columns, strict=True))
+            columns[text_col] = pa.array(after, batch.schema.field(text_col).type)
+            if length_col in columns:
+                lengths = columns[length_col].to_pylist()
+                columns[length_col] = pa.array([n if x == y else len(y) for n, x, y in zip(lengths, before, after, strict=True)], batch.schema.field(length_col).type)
+            yield pa.RecordBatch.from_arrays(list(columns.values()), schema=batch.schema)
+
+    return docs.mapInArrow(run, docs.schema)

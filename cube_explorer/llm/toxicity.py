@@ -209,11 +209,9 @@ def clean(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD, id_c
     """``docs`` without the texts that score at least ``threshold``, in the same columns; the text alone decides."""
     shared = docs.sparkSession.sparkContext.broadcast(fit(docs, labels, id_col=id_col, text_col=text_col))
 
-    @F.pandas_udf("double")
-    def rate(texts):  # type: ignore[no-untyped-def]
-        import pandas as pd
-
-        raw = [b"" if t is None else t.encode() for t in texts]
-        return pd.Series(shared.value.scores(raw))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, text_col):
+            own = shared.value.scores(as_binary(batch.column(text_col)))
+            yield batch.filter(pa.array(own < threshold))
 
-    return docs.withColumn("_toxicity", rate(F.col(text_col))).where(F.col("_toxicity") < threshold).drop("_toxicity")
+    return docs.mapInArrow(run, docs.schema)
