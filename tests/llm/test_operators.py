@@ -1,0 +1,477 @@
+import base64
+import hashlib
+import random
+import re
+import zlib
+
+import numpy as np
+import pytest
+from hypothesis import given, settings
+from hypothesis import strategies as st
+from pyspark.sql import functions as F
+
+from cube_explorer.llm import ann, byte_bpe, cover_tree, kernels, mixing, near_dedup, pii, secret_scan, substring_chains, token_counts, toxicity
+from cube_explorer.llm.components import components
+
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, digest string, rep int, list int"
+
+
+def docs_of(spark, texts, sources=None, ids=None):
+    rows = [(ids[i] if ids else i, t, "en", sources[i] if sources else "s", None if t is None else len(t), "x", 1, 2) for i, t in enumerate(texts)]
+    return spark.createDataFrame(rows, SCHEMA)
+
+
+ODD = [None, "", " \t\n", "a", "a b c", "a b c", "<|endoftext|> x </s>", "naïve 🙂🙂  text ſK", "word " * 3000, "don't 123  45\n\n", "x" * 20000]
+
+
+@pytest.fixture(scope="module")
+def odd(spark):
+    own = docs_of(spark, ODD, ids=[*range(len(ODD) - 2), 3, None])
+    own.cache()
+    return own
+
+
+# --- token counts ----------------------------------------------------------------------------------------------------
+
+
+@pytest.mark.parametrize("name", ["piece_bpe_32k.model", "byte_bpe_50k.json"])
+def test_counts_equal_the_library(spark, odd, name, tmp_path):
+    count = token_counts._counter(name)
+    want = sorted((len((t or "").encode()), n) for t, n in zip(ODD, count([t or "" for t in ODD]), strict=True))
+    out = token_counts.token_counts(odd, name, str(tmp_path / "cache"))
+    assert sorted((r.n_bytes, r.n_tokens) for r in out.collect()) == want
+    assert {r.over_limit for r in out.collect()} == {n > 4096 for _, n in want}
+
+
+def test_cache_is_used_and_extended(spark, odd, tmp_path):
+    path = str(tmp_path / "cache")
+    token_counts.token_counts(odd.where("doc_id < 5"), cache=path).collect()
+    first = spark.read.parquet(path).count()
+    assert first == 5  # null and empty texts share a row, copies do too
+    token_counts.token_counts(odd, cache=path).collect()
+    rows = spark.read.parquet(path)
+    assert rows.count() == rows.select("version", "digest").distinct().count() == len({t or "" for t in ODD})
+    # counts in the cache are taken as they are
+    poisoned = str(tmp_path / "other")
+    rows.withColumn("n_tokens", F.lit(7).cast("long")).write.parquet(poisoned)
+    assert {r.n_tokens for r in token_counts.token_counts(odd, cache=poisoned).collect()} == {7}
+
+
+# --- byte-level BPE --------------------------------------------------------------------------------------------------
+
+
+@pytest.fixture(scope="module")
+def reference():
+    from cube_explorer import _tokenizer_assets as p
+    import tiktoken
+
+    ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(p.path("byte_bpe_50k.tiktoken"), "rb"))}
+    return tiktoken.Encoding("own", pat_str=p.PATTERN, mergeable_ranks=ranks, special_tokens={})
+
+
+@settings(max_examples=150, deadline=None)
+@given(text=st.text(max_size=80))
+def test_ids_equal_the_reference(reference, text):
+    text = text.encode("utf-8", "ignore").decode()
+    own = byte_bpe.codec()
+    ids = own.encode([text])[0]
+    assert ids == reference.encode_ordinary(text)
+    assert own.decode_bytes(ids) == text.encode()
+    assert "".join(own.decode_stream([i] for i in ids)) == text
+    offsets = own.character_offsets(ids)
+    assert all(0 <= s <= e <= len(text) for s, e in offsets)
+    assert set(range(len(text))) == {i for s, e in offsets for i in range(s, e)}
+
+
+def test_round_trip(spark, odd, reference):
+    got = sorted((r.n_tokens, r.ids_sha256, r.decoded_sha256) for r in byte_bpe.round_trip(odd).collect())
+    want = sorted((len(i), hashlib.sha256(np.asarray(i, "<u4").tobytes()).hexdigest(), hashlib.sha256((t or "").encode()).hexdigest()) for t in ODD for i in [reference.encode_ordinary(t or "")])
+    assert got == want
+    back = byte_bpe.decode(byte_bpe.encode(odd)).collect()
+    assert sorted(r.text for r in back) == sorted(t or "" for t in ODD)
+
+
+# --- personal data and secrets ---------------------------------------------------------------------------------------
+
+PII = [("email", r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+"), ("ip", r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)"), ("card", r"[0-9]([\x20-]?[0-9])+"), ("phone", r"\+[0-9][\x20().0-9-]+[0-9]")]
+
+
+def plain_pii(t):
+    out = []
+    for kind, pattern in PII:
+        for m in re.finditer(pattern, t):
+            digits = re.sub("[^0-9]", "", m.group())
+            ok = {"email": True, "ip": kind != "ip" or all(int(p) <= 255 for p in m.group().split(".")), "card": 13 <= len(digits) <= 19 and sum(d if i % 2 == 0 else sum(divmod(2 * d, 10)) for i, d in enumerate(map(int, reversed(digits)))) % 10 == 0, "phone": 9 <= len(digits) <= 15}[kind]
+            if ok:
+                out.append(f"{kind}:{m.start()}:{m.end()}")
+    return ",".join(out)
+
+
+@settings(max_examples=600, deadline=None)
+@given(st.lists(st.sampled_from(["4111 1111 1111 1111", "4", "1", "0", "25", "255", "256", ".", ".", "@", "a", "b-c", "mail", "+1", "(", ")", " ", "-", "+", "_", "%", "é", "٣", "://", "http", "\n", "192.168.0.1", "+49 30 1234567"]), max_size=14).map("".join))
+def test_personal_data_equals_plain_patterns(text):
+    assert pii.render(pii.find(text), pii.BASE) == plain_pii(text)
+
+
+def test_cues_add_spans():
+    found = pii.find("Visit https://host.example/x?y=1 now. IBAN: DE89 3704 0044 0532 0130 00 and account no. 12345678.")
+    assert [s for s in found["url"]] == [(6, 32)] and len(found["account"]) == 2
+    assert pii.masked("mail a.b@c.de!") == "mail [email]!"
+    long = "1" * 200_000 + ".5" + "a" * 200_000 + "@"
+    assert pii.find(long)["email"] == []
+
+
+ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
+
+
+def plain_secrets(t):
+    out = [(m.start(), 0, m.end(), "assign") for m in ASSIGN.finditer(t) if len(m[2]) >= 12]
+    out += [(m.start(), 1, m.end(), "access") for m in re.finditer("AKIA[A-Z0-9]+", t) if len(m[0]) >= 18]
+    out += [(m.start(), 2, m.end(), "hex") for m in re.finditer("[0-9a-f]+", t) if len(m[0]) >= 16]
+    return ",".join(f"{k}:{a}:{b}" for a, _, b, k in sorted(out))
+
+
+@settings(max_examples=600, deadline=None)
+@given(st.lists(st.sampled_from(["password", "PassWd", "toKen", "toKen", "ſecret", "api_key", "APIKEY", "=", ":", " ", '"', "abcdef0123456789", "deadbeef", "AKIA", "ABCDEFGHIJKLMN", "Zz9+/", "_", "-", "\n", "é", "user=bob", "https://db.example"]), max_size=12).map("".join))
+def test_secrets_equal_plain_patterns(text):
+    base, linked = secret_scan.find(text)
+    assert secret_scan.render(base, secret_scan.BASE) == plain_secrets(text)
+    assert not linked["linked_secret"] or linked["linked_identifier"] or linked["linked_endpoint"]
+
+
+def test_weak_parts_count_only_together():
+    assert not secret_scan.find("pwd=hunter22 is all there is")[1]["linked_secret"]
+    together = "host: db.example.org user=bob pwd=hunter22"
+    linked = secret_scan.find(together)[1]
+    assert linked["linked_secret"] and linked["linked_identifier"] and linked["linked_endpoint"]
+    assert not secret_scan.find("user=bob\n\npwd=hunter22")[1]["linked_secret"]
+    assert not secret_scan.find("user=bob" + " x" * 300 + " pwd=hunter22")[1]["linked_secret"]
+    assert secret_scan.redacted(together) == "host: db.example.org user=bob pwd=[secret]"
+
+
+@pytest.mark.parametrize("run", [pii.personal_data, secret_scan.secret_spans])
+def test_spans_of_odd_rows(odd, run):
+    rows = run(odd).collect()
+    assert len(rows) == len(ODD) and sum(r.doc_id is None for r in rows) == 1
+    assert all(r.spans is not None and len(r.base_sha256) == 64 for r in rows)
+
+
+def test_redaction_keeps_rows_and_lengths(spark):
+    docs = docs_of(spark, [None, "clean text", "token=abcdef0123456789abcdef"])
+    out = sorted(secret_scan.redact(docs).collect(), key=lambda r: r.doc_id)
+    assert out[0] == docs.where("doc_id = 0").first() and out[1].text == "clean text"
+    assert "[secret]" in out[2].text and out[2].n_chars == len(out[2].text) and "abcdef01" not in out[2].text
+
+
+# --- near duplicates -------------------------------------------------------------------------------------------------
+
+
+def brute_near(texts, ids, k, percent):
+    def words(t):
+        return re.findall(r"[^\x20\x09-\x0D]+", "".join(c.lower() if c.isascii() else c for c in t or ""))
+
+    sets = []
+    for t in texts:
+        w = words(t)
+        sets.append({tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))} if w else set())
+    root = {i: i for i in ids}
+
+    def top(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for x in range(len(texts)):
+        for y in range(x):
+            a, b = sets[x], sets[y]
+            if a and b and 100 * len(a & b) >= percent * len(a | b):
+                p, q = top(ids[x]), top(ids[y])
+                root[max(p, q)] = min(p, q)
+    return sorted((i, len(s), top(i), top(i) == i) for i, s in zip(ids, sets, strict=True))
+
+
+def make_near(seed=0, n=160):
+    r = random.Random(seed)
+    vocabulary = [f"w{i}" for i in range(300)]
+    shared = [r.choice(vocabulary) for _ in range(60)]
+    texts = []
+    for _ in range(n):
+        if texts and r.random() < 0.55:
+            w = list((r.choice(texts) or "").split())
+            for _ in range(r.randint(0, max(1, len(w) // 15))):
+                if w:
+                    w[r.randrange(len(w))] = r.choice(vocabulary)
+        else:
+            w = [r.choice(vocabulary) for _ in range(r.choice([1, 3, 4, 5, 30, 60, 120]))]
+            if r.random() < 0.3:
+                w = shared + w[:20]
+        texts.append(" ".join(w).replace("w1", "W1"))
+    return texts + [None, "", " \n", "same", "SAME", texts[0], texts[0]]
+
+
+@pytest.mark.parametrize(("k", "percent", "seed"), [(4, 80, 0), (5, 80, 1), (3, 70, 2)])
+def test_near_duplicates_equal_brute_force(spark, k, percent, seed):
+    texts = make_near(seed)
+    ids = [x * 3 + 1 for x in range(len(texts))]
+    random.Random(seed).shuffle(ids)
+    got = sorted(tuple(r) for r in near_dedup.near_duplicates(docs_of(spark, texts, ids=ids), k, percent, tile=16).collect())
+    assert got == brute_near(texts, ids, k, percent)
+
+
+def test_near_duplicates_of_odd_tables(spark, odd):
+    rows = near_dedup.near_duplicates(odd, 4).collect()
+    assert len(rows) == len(ODD)
+    assert [(r.component_id, r.kept) for r in rows if r.doc_id is None] == [(None, True)]
+    assert near_dedup.near_duplicates(odd.where("false"), 4).count() == 0
+    kept = near_dedup.keep_one(odd)
+    assert kept.columns == odd.columns and kept.count() < len(ODD)
+
+
+def test_components(spark):
+    chain = [(i, i + 1) for i in range(100, 160)] + [(7, 3), (3, 9), (9, 9), (None, 4)]
+    out = {r.node: r.component for r in components(spark.createDataFrame(chain, "u long, v long")).collect()}
+    assert all(out[i] == 100 for i in range(100, 161)) and out[7] == out[9] == 3 and 4 not in out
+    assert components(spark.createDataFrame([], "u long, v long")).count() == 0
+
+
+def test_kernels():
+    texts = [b"", b"One two  three", b"one\ttwo\nTHREE", "größe ŷ".encode(), b"a" * 3_000_000 + b" b"]
+    h, at = kernels.word_hashes(texts)
+    assert list(np.diff(at)) == [0, 3, 3, 2, 2]
+    assert list(h[0:3]) == list(h[3:6])
+    assert len(kernels.word_hashes([b"x " * 900_000])[0]) == 900_000
+    s = kernels.word_hashes([b"alphabet alphanum"], stems=(4,))[0]
+    assert s.shape == (2, 2) and s[1, 0] == s[1, 1] and s[0, 0] != s[0, 1]
+    r = np.random.default_rng(0)
+    a = r.integers(0, 2**63, 1000).astype(np.uint64)
+    b = np.concatenate([a[:900], r.integers(0, 2**63, 100).astype(np.uint64)])
+    m = kernels.MinHasher(512)
+    x, y = (np.unpackbits(kernels.odd_sketch(m(z), 2048)) for z in (a, b))
+    assert abs(kernels.odd_estimate((x ^ y).sum(), 512, 2048) - 900 / 1100) < 0.06
+
+
+# --- substring chains ------------------------------------------------------------------------------------------------
+
+
+def test_passages_are_found_and_clean_texts_left(spark):
+    r = random.Random(4)
+    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(5))
+    fresh = lambda n: [word() for _ in range(n)]
+    passage = fresh(70)
+    fuzzy = list(passage)
+    for i in (11, 30, 52):
+        fuzzy[i] = word()
+    texts = [" ".join(w) for w in (fresh(90) + passage + fresh(40), passage + fresh(10), fresh(300) + fuzzy, fresh(200), passage[:30] + fresh(80), ["echo"] * 200 + fresh(9), fresh(7) + ["echo"] * 120)]
+    texts += [None, "", "one two"]
+    out = substring_chains.passages(docs_of(spark, texts)).collect()
+    found = {(x.doc_id, x.partner_id) for x in out}
+    assert {(1, 0), (0, 1), (2, 0), (0, 2), (5, 6), (6, 5)} <= found
+    assert not {3, 4, 7, 8, 9} & {x.doc_id for x in out}
+    row = next(x for x in out if (x.doc_id, x.partner_id) == (1, 0))
+    assert (row.start_word, row.end_word, row.partner_start, row.partner_end, row.n_equal) == (0, 70, 90, 160, 70)
+    row = next(x for x in out if (x.doc_id, x.partner_id) == (2, 0))
+    assert row.start_word <= 305 and row.end_word >= 365 and row.n_equal >= 0.8 * (row.end_word - row.start_word)
+    assert substring_chains.passages(docs_of(spark, [None, ""])).count() == 0
+
+
+def brute_chain(points, k, gap, cost):
+    points = sorted(set(points))
+    best = []
+    for i, (x, y) in enumerate(points):
+        s = float(k)
+        for j in range(i):
+            dx, dy = x - points[j][0], y - points[j][1]
+            if dx > 0 and dy > 0 and dx - k <= gap and dy - k <= gap:
+                s = max(s, best[j] + min(k, dx, dy) - cost * abs(dx - dy))
+        best.append(s)
+    return max(best)
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.integers(0, 10_000))
+def test_chains_come_near_the_best(seed):
+    r = random.Random(seed)
+    diagonal = r.randint(0, 30)
+    points = [(x, x + diagonal + r.choice([0, 0, 0, 1])) for x in range(0, 200, 7)] + [(r.randint(0, 200), r.randint(0, 230)) for _ in range(20)]
+    own = substring_chains.chains(points)
+    assert sorted(p for c in own for p in c) == sorted(set(points))
+    assert all(a[0] < b[0] and a[1] < b[1] for c in own for a, b in zip(c, c[1:], strict=False))
+
+    def worth(c):
+        return 5.0 + sum(min(5, b[0] - a[0], b[1] - a[1]) - 0.25 * abs((b[0] - a[0]) - (b[1] - a[1])) for a, b in zip(c, c[1:], strict=False))
+
+    assert max(map(worth, own)) >= 0.9 * brute_chain(points, 5, substring_chains.MOST_GAP, substring_chains.GAP_COST)
+
+
+# --- toxicity --------------------------------------------------------------------------------------------------------
+
+
+def test_held_out_accuracy(spark):
+    sf = "/root/testdata/sf0.1"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    rows = toxicity.toxicity(docs, labels).join(labels.select("doc_id", "toxic"), "doc_id").where("held_out").collect()
+    s, y = np.array([r.score for r in rows]), np.array([r.toxic for r in rows])
+    order = s.argsort().argsort() + 1
+    auc = (order[y == 1].sum() - (y == 1).sum() * ((y == 1).sum() + 1) / 2) / ((y == 1).sum() * (y == 0).sum())
+    assert auc > 0.9 and ((s >= 0.7) & (y == 0)).sum() / (y == 0).sum() < 0.03
+
+
+def test_toxicity_of_odd_tables(spark, odd):
+    none = spark.createDataFrame([], "doc_id long, toxic int")
+    rows = toxicity.toxicity(odd, none).collect()
+    assert len(rows) == len(ODD) and all(0 <= r.score <= 1 and r.predicted == int(r.score >= 0.7) for r in rows)
+    assert all(r.held_out == (r.doc_id is not None and zlib.crc32(str(r.doc_id).encode()) % 3 == 1) for r in rows)
+    assert toxicity.toxicity(odd.where("false"), none).count() == 0
+    assert toxicity.clean(odd, none).columns == odd.columns
+
+
+def test_labels_of_held_out_rows_change_nothing(spark):
+    sf = "/root/testdata/sf0.01"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    flipped = labels.withColumn("toxic", F.when(toxicity.held_out(F.col("doc_id")), 1 - F.col("toxic")).otherwise(F.col("toxic")))
+    a, b = (sorted((r.doc_id, r.score) for r in toxicity.toxicity(docs, x).collect()) for x in (labels, flipped))
+    assert a == b
+
+
+def test_risk_is_kept_from_going_negative():
+    r = np.random.default_rng(0)
+    x = (r.random((4000, 6)) < 0.2).astype(np.float32)
+    y = x[:, 0] > 0
+    w, b = toxicity.nonnegative_pu(x[y][:300], x, float(y.mean()))
+    assert w[0] > 2 and abs(w[1:]).max() < w[0] / 2
+    scale, shift = toxicity.calibrate(x[y] @ w + b, x @ w + b, float(y.mean()))
+    p = 1 / (1 + np.exp(-(scale * (x @ w + b) + shift)))
+    assert abs(p.mean() - y.mean()) < 0.05
+
+
+# --- mixing ----------------------------------------------------------------------------------------------------------
+
+
+def water(sizes, weights, most=3):
+    total, left, out = sum(sizes.values()), set(sizes), {}
+    rest = total
+    while left:
+        w = sum(weights[s] for s in left)
+        over = {s for s in left if weights[s] * rest / w > most * sizes[s]}
+        if not over:
+            out |= {s: weights[s] * rest / w for s in left}
+            break
+        for s in over:
+            out[s] = most * sizes[s]
+            rest -= out[s]
+        left -= over
+    return out
+
+
+def test_targets_are_reshared(spark):
+    r = random.Random(2)
+    texts, sources = [], []
+    for s, n in (("b", 5), ("a", 400), ("c", 60), (None, 30), ("é", 3), ("z", 0)):
+        for _ in range(n):
+            texts.append("w " * r.randint(1, 40)), sources.append(s)
+    texts += [None, ""]
+    sources += ["z", "z"]
+    docs = docs_of(spark, texts, sources)
+    rows = mixing.mixture(docs).join(docs.select("doc_id", "source"), "doc_id").collect()
+    sizes, order = {}, sorted({s for s in sources if s is not None}) + [None]
+    for r_ in rows:
+        sizes[r_.source] = r_.source_size
+        assert 0 <= r_.taken <= 3 * r_.size and (r_.size == 0 or r_.taken % r_.size == 0)
+    want = water(sizes, {s: i % 3 + 1 for i, s in enumerate(order)})
+    assert all(r_.target == pytest.approx(want[r_.source]) for r_ in rows)
+    for s in sizes:
+        taken = sum(r_.taken for r_ in rows if r_.source == s)
+        if want[s] == 3 * sizes[s]:
+            assert taken == want[s]
+    again = mixing.mixture(docs).collect()
+    assert sorted((x.doc_id, x.taken) for x in again) == sorted((x.doc_id, x.taken) for x in rows)
+    emitted = mixing.emit(docs)
+    assert emitted.columns == docs.columns
+    assert emitted.select(F.sum(mixing.words(F.col("text")))).first()[0] == sum(x.taken for x in rows)
+
+
+def test_mix_of_odd_tables(spark, odd):
+    assert mixing.mixture(odd).count() == len(ODD)
+    assert mixing.mixture(odd.where("false")).count() == 0 and mixing.emit(odd.where("false")).count() == 0
+    plan = mixing.mixture(odd)._jdf.queryExecution().executedPlan().toString()
+    assert not re.search("Python|Arrow|Pandas", plan)
+
+
+# --- vectors ---------------------------------------------------------------------------------------------------------
+
+
+def vectors(spark, seed=0, n=700, labels=3):
+    r = np.random.default_rng(seed)
+    x = r.normal(size=(n, 16))
+    for i in range(n // 3):
+        x[r.integers(0, n)] = x[r.integers(0, n)] + r.normal(size=16) * r.choice([0.0, 0.05, 0.3])
+    lab = r.integers(0, labels, n)
+    rows = [(int(i), [float(v) for v in x[i]], int(lab[i])) for i in range(n)]
+    bad = [(n, None, 0), (n + 1, [0.0] * 16, 0), (n + 2, [float("nan")] + [1.0] * 15, 0), (n + 3, [None] + [1.0] * 15, 0), (n + 4, [float("inf")] + [1.0] * 15, 1), (n + 5, [float(v) for v in x[0]], None), (n + 6, [1.0, 2.0], 0), (n + 7, [], 0), (None, [float(v) for v in x[1]], 0)]
+    return spark.createDataFrame(rows + bad, "vec_id long, embedding array<float>, label int"), np.asarray(x, np.float32).astype(float), lab
+
+
+@pytest.mark.parametrize("block", [2048, 90])
+def test_cover_tree_equals_brute_force(spark, block):
+    df, x, lab = vectors(spark)
+    out = {r.vec_id: r for r in cover_tree.near_duplicates(df, 0.93, block).collect() if r.vec_id is not None}
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    near = (u @ u.T >= 0.93) & (lab[:, None] == lab[None, :])
+    np.fill_diagonal(near, False)
+    root = list(range(len(x)))
+
+    def top(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i, j in zip(*np.nonzero(near), strict=True):
+        a, b = top(i), top(j)
+        root[max(a, b)] = min(a, b)
+    for i in range(len(x)):
+        assert (out[i].n_links, out[i].component_id, out[i].kept) == (near[i].sum(), top(i), top(i) == i)
+    assert all((out[i].n_links, out[i].component_id, out[i].kept) == (0, i, True) for i in range(len(x), len(x) + 8))
+    assert cover_tree.near_duplicates(df.where("false")).count() == 0
+
+
+def test_cover_tree_levels():
+    x = np.random.default_rng(1).normal(size=(400, 8))
+    x[200:] = x[:200] + 0.01
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    tree = cover_tree.CoverTree(x, leaf=8)
+    stack = [tree.root]
+    while stack:
+        node = stack.pop()
+        assert np.linalg.norm(x[node.rows] - x[node.centre], axis=1).max() <= node.radius + 1e-6
+        if node.children:
+            assert sorted(np.concatenate([c.rows for c in node.children])) == sorted(node.rows)
+        stack += node.children
+
+
+def test_search_recall_ties_and_exact_scores(spark):
+    df, x, _ = vectors(spark, 3, 900)
+    out = ann.search(df, df.where("vec_id % 20 = 0")).collect()
+    ids = np.array([*range(len(x)), len(x) + 5])
+    every = np.vstack([x, x[0]])
+    hit = total = 0
+    by = {}
+    for r in out:
+        by.setdefault(r.query_id, []).append(r)
+        assert r.score == pytest.approx(float(every[r.query_id if r.query_id < len(x) else -1] @ every[list(ids).index(r.vec_id)]), rel=1e-12)
+    for q, rows in by.items():
+        rows.sort(key=lambda r: r.rank)
+        assert [r.rank for r in rows] == list(range(1, 21)) and q not in {r.vec_id for r in rows}
+        assert rows == sorted(rows, key=lambda r: (-r.score, r.vec_id))
+        want = ann.brute_force(every, ids, [list(ids).index(q)])[0]
+        hit += len(set(want) & {r.vec_id for r in rows})
+        total += 20
+    assert hit / total >= 0.9
+
+
+def test_search_of_small_tables(spark):
+    few = spark.createDataFrame([(1, [1.0, 0.0]), (2, [0.5, 0.0]), (3, [0.5, 0.0])], "vec_id long, embedding array<float>")
+    rows = ann.search(few, few.where("vec_id = 1")).collect()
+    assert [(r.rank, r.vec_id, r.score) for r in sorted(rows, key=lambda r: r.rank)] == [(1, 2, 0.5), (2, 3, 0.5)]
+    assert ann.search(few.where("false"), few).count() == 0
+    one = few.where("vec_id = 1")
+    assert ann.search(one, one).count() == 0
