@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
@@ -49,9 +51,6 @@ def register_sql(spark: SparkSession) -> None:
 
 def divergence_udaf():  # type: ignore[no-untyped-def]
     """A grouped pandas aggregate of p ln(p/q); the composed built-in sum is faster and is what the measures use."""
-    import numpy as np
-    import pandas as pd
-
     @F.pandas_udf("double")
     def kl(p: pd.Series, q: pd.Series) -> float:
         p, q = p.to_numpy(float), q.to_numpy(float)

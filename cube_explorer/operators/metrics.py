@@ -56,3 +56,13 @@ def transfer_rate(curve: DataFrame) -> DataFrame:
     w = Window.partitionBy("method").orderBy("step")
     drop = F.lag("square_error").over(w) - F.col("square_error")
     return curve.withColumn("rate", drop / F.nullif(F.col("n_constraints") - F.lag("n_constraints").over(w), F.lit(0)))
+
+
+def selection_quality(gain_found: float, gain_best: float, gain_sequential: float | None = None, found: list | None = None, planted: list | None = None) -> dict[str, float]:
+    """A selection against the optimum, against one sum after another, and the share of planted sums that it names."""
+    out = {"of_best": gain_found / gain_best if gain_best else 1.0}
+    if gain_sequential is not None:
+        out["of_sequential"] = gain_found / gain_sequential if gain_sequential else 1.0
+    if planted:
+        out["precision"] = len([x for x in planted if x in (found or [])]) / len(planted)
+    return out

@@ -673,3 +673,131 @@ def json_props(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("SELECT l_returnflag AS flag, count(DISTINCT l_partkey) AS parts, min(l_quantity) AS low, max(l_quantity) AS high, round(stddev_samp(l_quantity), 6) + 0.0 AS spread, count(*) FILTER (l_discount > 0.05) AS cheap FROM lineitem GROUP BY ALL")
 def aggregate_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read(spark, sf_dir, "lineitem").groupBy(F.col("l_returnflag").alias("flag")).agg(F.countDistinct("l_partkey").alias("parts"), F.min("l_quantity").alias("low"), F.max("l_quantity").alias("high"), _r(F.stddev_samp("l_quantity")).alias("spread"), F.count_if(F.col("l_discount") > 0.05).alias("cheap"))
+
+
+# --- further operators -------------------------------------------------------------------------------------------------
+
+
+@query("SELECT l_returnflag AS flag, quantile_disc(l_quantity, 0.5) AS middle, mode(l_linestatus) AS status, round(corr(l_quantity, l_extendedprice), 5) + 0.0 AS together, round(var_pop(l_discount), 8) + 0.0 AS spread, bool_or(l_tax > 0.07) AS taxed, max_by(l_orderkey, l_extendedprice) AS dearest FROM lineitem GROUP BY ALL")
+def aggregate_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
+    li = read(spark, sf_dir, "lineitem")
+    middle = F.percentile_disc if hasattr(F, "percentile_disc") else None
+    m = middle("l_quantity", 0.5) if middle else F.expr("percentile_disc(0.5) WITHIN GROUP (ORDER BY l_quantity)")
+    return li.groupBy(F.col("l_returnflag").alias("flag")).agg(m.alias("middle"), F.mode("l_linestatus").alias("status"), _r(F.corr("l_quantity", "l_extendedprice"), 5).alias("together"), _r(F.var_pop("l_discount"), 8).alias("spread"), F.bool_or(F.col("l_tax") > 0.07).alias("taxed"), F.max_by("l_orderkey", "l_extendedprice").alias("dearest"))
+
+
+@query("SELECT segment, 'A' AS flag, a AS actual FROM (SELECT segment, CAST(sum(actual) FILTER (flag = 'A') AS BIGINT) AS a FROM " + c(G) + " GROUP BY ALL) UNION ALL SELECT segment, 'R', a FROM (SELECT segment, CAST(sum(actual) FILTER (flag = 'R') AS BIGINT) AS a FROM " + c(G) + " GROUP BY ALL)")
+def nav_unpivot(spark: SparkSession, sf_dir: str) -> DataFrame:
+    wide = navigate.pivot(cube(spark, sf_dir, G), "segment", "flag", ["A", "R"])
+    return wide.unpivot("segment", ["A", "R"], "flag", "actual")
+
+
+@query(f"WITH m AS (SELECT segment, year, CAST(sum(actual) AS BIGINT) AS actual FROM {c(G)} GROUP BY ALL) SELECT segment, year, actual, dense_rank() OVER w AS place, ntile(2) OVER w AS half, round(percent_rank() OVER w, 6) + 0.0 AS rank_share, round(cume_dist() OVER w, 6) + 0.0 AS below, lead(actual) OVER (PARTITION BY segment ORDER BY year) AS following, CAST(sum(actual) OVER (PARTITION BY segment ORDER BY year ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING) AS BIGINT) AS around FROM m WINDOW w AS (PARTITION BY segment ORDER BY actual DESC, year)")
+def window_ranks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    m = navigate.aggregate(cube(spark, sf_dir, G), ["segment", "year"]).drop("n_cells")
+    w, t = Window.partitionBy("segment").orderBy(F.desc("actual"), "year"), Window.partitionBy("segment").orderBy("year")
+    return m.select("segment", "year", "actual", F.dense_rank().over(w).alias("place"), F.ntile(2).over(w).alias("half"), _r(F.percent_rank().over(w)).alias("rank_share"), _r(F.cume_dist().over(w)).alias("below"), F.lead("actual").over(t).alias("following"), F.sum("actual").over(t.rowsBetween(-1, 1)).alias("around"))
+
+
+@query("SELECT doc_id, source, n_chars FROM (SELECT doc_id, source, n_chars, row_number() OVER (PARTITION BY source ORDER BY n_chars DESC, doc_id) AS k FROM documents) WHERE k <= 2")
+def top_per_member(spark: SparkSession, sf_dir: str) -> DataFrame:
+    k = F.row_number().over(Window.partitionBy("source").orderBy(F.desc("n_chars"), "doc_id"))
+    return read(spark, sf_dir, "documents").withColumn("k", k).where("k <= 2").select("doc_id", "source", "n_chars")
+
+
+@query("SELECT (SELECT count(*) FROM (SELECT lang FROM documents WHERE source = 'src0' INTERSECT SELECT lang FROM documents WHERE source = 'src1')) AS both_have, (SELECT count(*) FROM (SELECT source FROM documents UNION SELECT CAST(label AS VARCHAR) FROM embeddings)) AS any_has")
+def set_operations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    d, e = read(spark, sf_dir, "documents"), read(spark, sf_dir, "embeddings")
+    of = lambda s: d.where(F.col("source") == s).select("lang")
+    both = of("src0").intersect(of("src1")).agg(F.count("*").alias("both_have"))
+    return both.crossJoin(d.select("source").union(e.select(F.col("label").cast("string"))).distinct().agg(F.count("*").alias("any_has")))
+
+
+@query("SELECT doc_id FROM documents WHERE substr(md5('sample|' || CAST(doc_id AS VARCHAR)), 1, 1) IN ('0', '1') ")
+def sample_by_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """About an eighth of the rows, the same on every run and engine."""
+    key = F.substring(F.md5(F.concat(F.lit("sample|"), F.col("doc_id").cast("string"))), 1, 1)
+    return read(spark, sf_dir, "documents").where(key.isin("0", "1")).select("doc_id")
+
+
+@query("SELECT upper(split_part(p_name, ' ', 1)) AS adjective, lpad(CAST(p_size AS VARCHAR), 3, '0') AS size, count(*) AS n FROM part WHERE p_name LIKE '%e%' GROUP BY ALL")
+def string_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    p = read(spark, sf_dir, "part").where(F.col("p_name").like("%e%"))
+    return p.groupBy(F.upper(F.split_part("p_name", F.lit(" "), F.lit(1))).alias("adjective"), F.lpad(F.col("p_size").cast("string"), 3, "0").alias("size")).agg(F.count("*").alias("n"))
+
+
+@query("SELECT CAST(date_trunc('month', o_orderdate)::DATE AS VARCHAR) AS month, count(*) AS n, CAST(min(datediff('day', DATE '1995-01-01', o_orderdate::DATE)) AS INTEGER) AS first_day FROM orders WHERE o_orderdate >= TIMESTAMP '1996-01-01' AND o_orderdate < TIMESTAMP '1997-01-01' GROUP BY ALL")
+def date_months(spark: SparkSession, sf_dir: str) -> DataFrame:
+    o = read(spark, sf_dir, "orders").where((F.col("o_orderdate") >= "1996-01-01") & (F.col("o_orderdate") < "1997-01-01"))
+    return o.groupBy(F.trunc("o_orderdate", "month").cast("string").alias("month")).agg(F.count("*").alias("n"), F.min(F.datediff(F.col("o_orderdate"), F.lit("1995-01-01"))).alias("first_day"))
+
+
+@query("SELECT vec_id, len(list_filter(embedding, lambda x: x > 0)) AS positive, round(list_sum(list_transform(embedding, lambda x: CAST(x AS DOUBLE) * x)), 5) + 0.0 AS square, CAST(list_position(embedding, list_min(embedding)) AS BIGINT) AS lowest FROM embeddings")
+def array_functions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = F.col("embedding")
+    square = F.aggregate(e, F.lit(0.0), lambda s, x: s + x.cast("double") * x)
+    return read(spark, sf_dir, "embeddings").select("vec_id", F.size(F.filter(e, lambda x: x > 0)).cast("long").alias("positive"), _r(square, 5).alias("square"), F.array_position(e, F.array_min(e)).alias("lowest"))
+
+
+@query("SELECT event_type, CAST(ts::DATE AS VARCHAR) AS day, count(*) AS n, count(*) FILTER (CAST(json_extract(props, '$.k') AS INTEGER) >= 50) AS high FROM events GROUP BY ALL")
+def json_struct(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = read(spark, sf_dir, "events").withColumn("p", F.from_json("props", "k int"))
+    return e.groupBy("event_type", F.to_date("ts").cast("string").alias("day")).agg(F.count("*").alias("n"), F.count_if(F.col("p.k") >= 50).alias("high"))
+
+
+@query("SELECT n_name, count(DISTINCT c_custkey) AS customers, count(DISTINCT s_suppkey) AS suppliers FROM nation LEFT JOIN customer ON c_nationkey = n_nationkey LEFT JOIN supplier ON s_nationkey = n_nationkey GROUP BY ALL")
+def join_hinted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each side is aggregated before the join, so that it meets 25 rows; hints name the strategies."""
+    n = read(spark, sf_dir, "nation")
+    k = read(spark, sf_dir, "customer").groupBy(F.col("c_nationkey").alias("n_nationkey")).agg(F.countDistinct("c_custkey").alias("customers"))
+    s = read(spark, sf_dir, "supplier").groupBy(F.col("s_nationkey").alias("n_nationkey")).agg(F.countDistinct("s_suppkey").alias("suppliers"))
+    out = n.join(k.hint("merge"), "n_nationkey", "left").join(s.hint("shuffle_hash"), "n_nationkey", "left")
+    return out.select("n_name", F.coalesce("customers", F.lit(0)).alias("customers"), F.coalesce("suppliers", F.lit(0)).alias("suppliers"))
+
+
+@query()
+def table_function_walk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .functions.tables import register
+
+    register(spark)
+    return spark.sql("SELECT u.id AS seed, w.step, w.shown, w.gone FROM range(3) u, LATERAL walk_views('product,customer,flag,time', CAST(u.id AS INT), 6) w")
+
+
+@query(_NOW + " SELECT round(sum(actual / t * ln((actual / t) / (expected / t))), 6) + 0.0 AS divergence FROM e")
+def divergence_udaf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The grouped pandas aggregate, for comparison with the composed sum."""
+    from .functions.gains import divergence_udaf as udaf
+
+    now = _now(spark, sf_dir)[1]
+    t = now.agg(F.sum("actual").alias("_t"))
+    shares = now.crossJoin(F.broadcast(t)).select((F.col("actual") / F.col("_t")).alias("p"), (F.col("expected") / F.col("_t")).alias("q"))
+    return shares.groupBy().agg(udaf()("p", "q").alias("divergence")).select(_r("divergence").alias("divergence"))
+
+
+@query("SELECT user_id, event_id, CAST(epoch(date_trunc('second', lead(ts) OVER w)) - epoch(date_trunc('second', ts)) AS BIGINT) // 60 AS minutes FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id) QUALIFY lead(ts) OVER w IS NOT NULL")
+def dwell_minutes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    d = profile.dwell(read(spark, sf_dir, "events")).where("dwell_s is not null")
+    return d.select("user_id", "event_id", F.floor(F.col("dwell_s") / 60).alias("minutes"))
+
+
+@query()
+def stream_dwell(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _streamed(spark, visits.dwell(visits.source(spark, sf_dir)), "cube_dwell")
+
+
+@query()
+def stream_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _streamed(spark, visits.sessions(visits.source(spark, sf_dir)), "cube_sessions").select("user_id", "n")
+
+
+@query()
+def best_in_order_vs_sequential(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What one pass gains against one sum after another, and whether it names what was planted."""
+    own = workload.plant(cube(spark, sf_dir, "docs_volume"), {"lang": "fr", "source": "src3"}, 6)
+    store = scaling.fit_cells(own, []).store
+    rows = topn.one_pass(store, own.spec, 3, ["lang", "source", "len_bucket"]).collect()
+    now = metrics.generalised_divergence(store).first().divergence
+    views = topn.sequential(own, [], 3)
+    then = metrics.generalised_divergence(scaling.fit_cells(own, views).store).first().divergence
+    q = metrics.selection_quality(sum(r.gain for r in rows), max(now, 1e-9), now - then, [(r["lang"], r["source"]) for r in rows], [("fr", "src3")])
+    return spark.createDataFrame([(k, round(float(v), 4)) for k, v in {("of_all_to_learn" if k == "of_best" else k): v for k, v in q.items()}.items()], "measure string, value double")
