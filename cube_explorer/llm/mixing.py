@@ -12,6 +12,8 @@ WEIGHTS = (1, 2, 3)
 #: A source gives at most so many times its size.
 MOST = 3
 SEED = "mix-1"
+#: A source's seed is one of so many turns of the draws.
+SPINS = 32
 #: Up to so many sources (about 10 MB) the rates are broadcast; beyond, they're joined by a shuffle.
 BROADCAST_SOURCES = 100_000
 
@@ -50,16 +52,36 @@ def draw(key: Column, seed: str = SEED) -> Column:
     return F.conv(F.substring(F.md5(text), 1, 13), 16, 10).cast("long") / F.lit(float(2**52))
 
 
-def _with_rates(sized: DataFrame, weights: tuple[int, ...], most: int) -> DataFrame:
-    rates = materialise(source_rates(sized, weights, most), "rates")
-    small = rates.count() <= BROADCAST_SOURCES
-    right = rates.withColumnRenamed("source", "_source")
-    return sized.join(F.broadcast(right) if small else right, sized["source"].eqNullSafe(F.col("_source"))).drop("_source")
+def turned(u: Column, spin: Column | int) -> Column:
+    """The draw moved on by ``spin`` of :data:`SPINS` parts of the circle: as even as the draw itself."""
+    at = u + (F.lit(spin) if isinstance(spin, int) else spin) / F.lit(float(SPINS))
+    return F.when(at >= 1.0, at - 1.0).otherwise(at)
 
 
-def _copies(key: Column, seed: str) -> Column:
+def _copies(u: Column) -> Column:
     whole = F.floor("rate")
-    return whole + F.when(draw(key, seed) < F.col("rate") - whole, 1).otherwise(0)
+    return whole + F.when(u < F.col("rate") - whole, 1).otherwise(0)
+
+
+def _joined(left: DataFrame, rates: DataFrame, small: bool) -> DataFrame:
+    right = rates.withColumnRenamed("source", "_source")
+    return left.join(F.broadcast(right) if small else right, left["source"].eqNullSafe(F.col("_source"))).drop("_source")
+
+
+def spun_rates(sized: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, seed: str = SEED) -> tuple[DataFrame, bool]:
+    """The rates with each source's ``spin``, and whether they're few enough to broadcast.
+
+    A source's words under each spin are sums of one aggregate; the spin that comes nearest to the target is the source's seed,
+    the smaller of equal ones. Every document still has one draw from its digest, taken with the fraction's probability.
+    """
+    rates = materialise(source_rates(sized, weights, most), "rates")
+    small = rates.count() <= BROADCAST_SOURCES
+    drawn = _joined(sized, rates.select("source", "rate"), small).select("source", "size", "rate", draw(F.col("doc_id"), seed).alias("u"))
+    taken = drawn.groupBy("source").agg(*[F.sum(F.col("size") * _copies(turned(F.col("u"), j))).alias(f"t{j}") for j in range(SPINS)])
+    off = F.array_min(F.array(*[F.struct(F.abs(F.col(f"t{j}") - F.col("target")).alias("off"), F.lit(j).alias("spin")) for j in range(SPINS)]))
+    spins = taken.withColumnRenamed("source", "_s")
+    best = rates.join(spins, rates["source"].eqNullSafe(F.col("_s"))).select("source", "source_size", "target", "rate", off["spin"].alias("spin"))
+    return materialise(best, "spins"), small
 
 
 def mixture(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, seed: str = SEED, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
@@ -69,19 +91,17 @@ def mixture(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOS
     id alone, so repeated ids share a draw and null ids share one too. A source of size 0 takes nothing; an empty table gives no
     rows. Other columns are ignored.
     """
-    sized = docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), words(F.col(text_col)).alias("size"))
-    taken = (F.col("size") * _copies(F.col("doc_id"), seed)).cast("long")
-    return _with_rates(sized, weights, most).select("doc_id", "size", "source_size", "target", taken.alias("taken"))
+    sized = materialise(docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), words(F.col(text_col)).alias("size")), "sizes")
+    rates, small = spun_rates(sized, weights, most, seed)
+    taken = (F.col("size") * _copies(turned(draw(F.col("doc_id"), seed), F.col("spin")))).cast("long")
+    return _joined(sized, rates, small).select("doc_id", "size", "source_size", "target", taken.alias("taken"))
 
 
 def emit(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, seed: str = SEED, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
     """``docs`` with every document as often as the mix takes it, in the same columns."""
+    sized = materialise(docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), words(F.col(text_col)).alias("size")), "sizes")
+    rates, small = spun_rates(sized, weights, most, seed)
     inner = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"))
-    sized = inner.select("_row", F.col("_row")[source_col].alias("source"), words(F.col("_row")[text_col]).alias("size"))
-    sums = docs.select(F.col(source_col).alias("source"), words(F.col(text_col)).alias("size"))
-    rates = materialise(source_rates(sums, weights, most), "rates")
-    right = rates.withColumnRenamed("source", "_source")
-    right = F.broadcast(right) if rates.count() <= BROADCAST_SOURCES else right
-    joined = sized.join(right, sized["source"].eqNullSafe(F.col("_source")))
-    copies = _copies(F.col("_row")[id_col], seed).cast("int")
+    joined = _joined(inner.select("_row", F.col("_row")[source_col].alias("source")), rates, small)
+    copies = _copies(turned(draw(F.col("_row")[id_col], seed), F.col("spin"))).cast("int")
     return joined.select("_row", F.explode(F.array_repeat(F.lit(0), copies)).alias("_copy")).select("_row.*")

@@ -99,10 +99,16 @@ WITH sized AS (
   SELECT *, total - sum(CASE WHEN capped THEN cap ELSE 0 END) OVER () AS rest, sum(CASE WHEN capped THEN 0 ELSE weight END) OVER () AS rest_weight FROM flagged
 ), rates AS (
   SELECT source, source_size, CASE WHEN capped THEN CAST(cap AS DOUBLE) ELSE coalesce(CAST(weight * rest AS DOUBLE) / nullif(CAST(rest_weight AS DOUBLE), 0), 0) END AS target FROM rests
-), rated AS (SELECT *, CASE WHEN source_size > 0 THEN least(3.0, target / source_size) ELSE 0 END AS rate FROM rates)
+), rated AS (SELECT *, CASE WHEN source_size > 0 THEN least(3.0, target / source_size) ELSE 0 END AS rate FROM rates), drawn AS (
+  SELECT doc_id, sized.source, size, source_size, target, rate, CAST('0x' || substr(md5('{mixing.SEED}|' || coalesce(CAST(doc_id AS VARCHAR), 'null')), 1, 13) AS BIGINT) / 4503599627370496.0 AS u
+  FROM sized JOIN rated ON sized.source IS NOT DISTINCT FROM rated.source
+), turns AS (
+  SELECT source, target, range AS spin, sum(size * (floor(rate) + CASE WHEN u + range / CAST({mixing.SPINS} AS DOUBLE) - CASE WHEN u + range / CAST({mixing.SPINS} AS DOUBLE) >= 1 THEN 1 ELSE 0 END < rate - floor(rate) THEN 1 ELSE 0 END)) AS words
+  FROM drawn, range({mixing.SPINS}) GROUP BY ALL
+), spins AS (SELECT source, spin FROM turns QUALIFY row_number() OVER (PARTITION BY source ORDER BY abs(words - target), spin) = 1)
 SELECT doc_id, CAST(size AS BIGINT) AS size, source_size, target,
-  CAST(size * (floor(rate) + CASE WHEN CAST('0x' || substr(md5('{mixing.SEED}|' || coalesce(CAST(doc_id AS VARCHAR), 'null')), 1, 13) AS BIGINT) / 4503599627370496.0 < rate - floor(rate) THEN 1 ELSE 0 END) AS BIGINT) AS taken
-FROM sized JOIN rated ON sized.source IS NOT DISTINCT FROM rated.source
+  CAST(size * (floor(rate) + CASE WHEN u + spin / CAST({mixing.SPINS} AS DOUBLE) - CASE WHEN u + spin / CAST({mixing.SPINS} AS DOUBLE) >= 1 THEN 1 ELSE 0 END < rate - floor(rate) THEN 1 ELSE 0 END) AS BIGINT) AS taken
+FROM drawn JOIN spins ON drawn.source IS NOT DISTINCT FROM spins.source
 """
 
 OP9_SQL = f"""
