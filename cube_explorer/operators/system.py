@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Sequence
 from dataclasses import dataclass, field
+from itertools import groupby
 
 import numpy as np
 import pandas as pd
@@ -23,6 +25,7 @@ class Fact:
     target: float
     n_cells: float
     dirty: bool = True
+    view: int = -1  # sums of one view never overlap
     seen_at: float = 0.0  # the estimate's running sum when it was last applied
 
     @staticmethod
@@ -30,6 +33,26 @@ class Fact:
         return Fact(rows, float(system.actual[rows].sum()), float(system.n[rows].sum()))
 
 
+def _flat(facts: Sequence[Fact]) -> tuple[np.ndarray, np.ndarray]:
+    """The rows of all facts, one after another, and the place of the fact that each belongs to."""
+    rows = np.concatenate([f.rows for f in facts]) if facts else np.zeros(0, np.int64)
+    return rows, np.repeat(np.arange(len(facts)), [len(f.rows) for f in facts])
+
+
+class Sums:
+    """Sums over the rows of many facts in one pass, for as long as their rows stay; facts without rows are left out."""
+
+    def __init__(self, n: np.ndarray, facts: Sequence[Fact]) -> None:
+        self.facts = [f for f in facts if len(f.rows)]
+        self.flat, _ = _flat(self.facts)
+        self.begin = np.concatenate(([0], np.cumsum([len(f.rows) for f in self.facts])[:-1])).astype(np.int64)
+        self.n, self.target = n[self.flat], np.array([f.target for f in self.facts])
+        self.n_cells = np.maximum([f.n_cells for f in self.facts], 1.0)
+
+    def __call__(self, values: np.ndarray) -> np.ndarray:
+        return np.add.reduceat(self.n * values[self.flat], self.begin) if self.facts else np.zeros(0)
+
+
 @dataclass
 class System:
     n: np.ndarray
@@ -38,6 +61,7 @@ class System:
     facts: list[Fact] = field(default_factory=list)
     originals: list[Fact] = field(default_factory=list)
     counters: Counters = field(default_factory=Counters)
+    n_views: int = 0
 
     @staticmethod
     def of_rows(pdf: pd.DataFrame) -> System:
@@ -45,6 +69,9 @@ class System:
 
     def add(self, new: list[Fact], rewrite: bool = False) -> None:
         """Takes in the sums of one view, which never overlap each other; with ``rewrite`` nested facts are made disjoint."""
+        for f in new:
+            f.view = self.n_views
+        self.n_views += 1
         self.originals += [Fact(f.rows, f.target, f.n_cells) for f in new]
         if rewrite:
             new = self._rewrite(new)
@@ -61,32 +88,42 @@ class System:
         for i, f in enumerate(new):
             owner[f.rows] = i
         whole = int((owner >= 0).sum())
-        size = np.array([len(f.rows) for f in new])
-        kept = []
-        for old in self.facts:
-            own = owner[old.rows]
-            counts = np.bincount(own[own >= 0], minlength=len(new))
-            if whole and int((own >= 0).sum()) == whole:
-                lost = np.arange(len(new))
-            else:
-                lost = np.flatnonzero((counts == size) & (size > 0))
-            if len(lost):
-                stay = ~np.isin(own, lost)
-                old.rows = old.rows[stay]
-                old.target = max(0.0, old.target - sum(new[i].target for i in lost))
-                old.n_cells, old.dirty = float(self.n[old.rows].sum()), True
-            if len(old.rows):
-                kept.append(old)
-            else:
-                self.counters.dropped += 1
+        size, target = np.array([len(f.rows) for f in new]), np.array([f.target for f in new])
+        flat, which = _flat(self.facts)
+        own = owner[flat]
+        inside = np.flatnonzero(own >= 0)
+        pairs, of, counts = np.unique(which[inside] * len(new) + own[inside], return_inverse=True, return_counts=True)
+        holds = counts == size[pairs % max(1, len(new))]  # pairs whose known fact has all rows of the new one
+        whole = np.bincount(which[inside], minlength=len(self.facts)) == (owner >= 0).sum() if len(inside) else np.zeros(len(self.facts), bool)
+        lost = np.bincount(pairs[holds] // max(1, len(new)), target[pairs[holds] % max(1, len(new))], len(self.facts))
+        lost[whole] = target.sum()
+        stay = np.ones(len(flat), bool)
+        stay[inside] = ~(holds[of] | whole[which[inside]])
+        changed = np.zeros(len(self.facts), bool)
+        changed[which[~stay]] = True
+        for i in np.flatnonzero(changed):
+            begin, end = np.searchsorted(which, (i, i + 1))
+            old = self.facts[i]
+            old.rows = old.rows[stay[begin:end]]
+            old.target, old.n_cells, old.dirty = max(0.0, old.target - float(lost[i])), float(self.n[old.rows].sum()), True
+        kept = [f for f in self.facts if len(f.rows)]
+        self.counters.dropped += len(self.facts) - len(kept)
         self.facts = kept
-        for old in self.facts:  # what's finer inside one sum of the view
-            own = owner[old.rows]
-            if len(own) and own[0] >= 0 and (own == own[0]).all():
-                f = new[own[0]]
-                f.rows = f.rows[~np.isin(f.rows, old.rows)]
-                f.target, f.n_cells = max(0.0, f.target - old.target), float(self.n[f.rows].sum())
+        cut: set[int] = set()
+        flat, which = _flat(kept)
+        begin = np.searchsorted(which, np.arange(len(kept)))
+        low, high = (f.reduceat(owner[flat], begin) if kept else begin for f in (np.minimum, np.maximum))
+        for i in np.flatnonzero((low == high) & (low >= 0)):  # what's finer inside one sum of the view
+            old, own = kept[i], owner[kept[i].rows]
+            if (own == low[i]).all():  # unless an earlier one took some of its rows
+                f = new[low[i]]
+                f.target = max(0.0, f.target - old.target)
                 owner[old.rows] = -1
+                cut.add(int(low[i]))
+        for i in cut:
+            f = new[i]
+            f.rows = f.rows[owner[f.rows] == i]
+            f.n_cells = float(self.n[f.rows].sum())
         out = [f for f in new if len(f.rows)]
         self.counters.dropped += len(new) - len(out)
         return out
@@ -97,29 +134,28 @@ class System:
         e = float(self.n[rows] @ self.expected[rows])
         self.counters.applications += 1
         self.counters.entries += len(rows)
+        f.dirty = False
         if e <= 0:
             return 0.0
         ratio = f.target / e
         change = float(np.abs(self.expected[rows]).max() * abs(ratio - 1.0)) if len(rows) else 0.0
         self.expected[rows] *= ratio
-        f.dirty = False
         return change
 
     def residual(self, facts: list[Fact] | None = None) -> float:
-        worst = 0.0
-        for f in self.facts if facts is None else facts:
-            e = float(self.n[f.rows] @ self.expected[f.rows])
-            worst = max(worst, abs(e - f.target) / f.target if f.target > 0 else e)
-        return worst
+        return self._worst(Sums(self.n, self.facts if facts is None else facts))
+
+    def _worst(self, sums: Sums) -> float:
+        return float((np.abs(sums(self.expected) - sums.target) / np.where(sums.target > 0, sums.target, 1.0)).max(initial=0.0))
 
     def fit(self, tol: float = 1e-6, max_sweeps: int = 200) -> int:
         """Full sweeps in the order of submission (oldest first), until no fact is off by more than ``tol``."""
-        order = list(reversed(self.facts))
+        order, sums = list(reversed(self.facts)), Sums(self.n, self.facts)
         for sweep in range(max_sweeps):
             for f in order:
                 self.apply(f)
             self.counters.sweeps += 1
-            if tol >= 0 and self.residual() <= tol:
+            if tol >= 0 and self._worst(sums) <= tol:
                 return sweep + 1
         return max_sweeps
 
@@ -128,29 +164,38 @@ class System:
 
         A fact's estimate is the mean over its cells of the changes that facts applied before made there: each of
         these counts with the share of the fact's cells that it covers. One running sum a region holds them, so that estimates
-        cost no pairs. ``carry_over`` counts what happened since the fact was last applied; else only this sweep.
+        cost no pairs, and since the sums of one view never overlap, all of its estimates are read at once.
+        ``carry_over`` counts what happened since the fact was last applied; else only this sweep.
         """
         mean = float(self.n @ self.expected) / max(1.0, float(self.n.sum()))
         eps = 1e-4 * mean if eps is None else eps
         moved = np.zeros(len(self.n))
-        reading = lambda f: float(self.n[f.rows] @ moved[f.rows]) / max(f.n_cells, 1.0)
         new, old = self.facts[:n_new], self.facts[n_new:]
+        fresh, everything = set(map(id, new)), Sums(self.n, self.facts)
+        by_view = lambda facts: [Sums(self.n, list(g)) for _, g in groupby(facts, lambda f: f.view)]
+        newest, known = by_view(new), by_view(reversed(old))
         for f in self.facts:
             f.seen_at = 0.0
         for sweep in range(max_sweeps):
             base = moved.copy() if not carry_over else None
             applied = 0
-            rest = sorted(old, key=lambda f: -(reading(f) - f.seen_at)) if by_estimate else list(reversed(old))
-            for f in [*new, *rest] if sweep == 0 else [*rest, *new]:
-                before = f.seen_at if carry_over else float(self.n[f.rows] @ base[f.rows]) / max(f.n_cells, 1.0)
-                if not f.dirty and not (sweep == 0 and any(f is x for x in new)) and reading(f) - before <= eps:
-                    self.counters.skipped += 1
-                    continue
-                change = self.apply(f)
-                applied += 1
-                moved[f.rows] += change
-                f.seen_at = reading(f)
+            if by_estimate:
+                all_old = Sums(self.n, old)
+                due = all_old(moved) / all_old.n_cells - [f.seen_at for f in all_old.facts]
+                known = [Sums(self.n, [all_old.facts[i]]) for i in np.argsort(-due, kind="stable")]
+            for group in [*newest, *known] if sweep == 0 else [*known, *newest]:
+                reading = group(moved) / group.n_cells
+                before = np.array([f.seen_at for f in group.facts]) if carry_over else group(base) / group.n_cells
+                must = [f.dirty or (sweep == 0 and id(f) in fresh) for f in group.facts]
+                due = np.flatnonzero((reading - before > eps) | must)
+                self.counters.skipped += len(group.facts) - len(due)
+                for i in due:
+                    f = group.facts[i]
+                    change = self.apply(f)
+                    moved[f.rows] += change
+                    f.seen_at = float(reading[i]) + change
+                applied += len(due)
             self.counters.sweeps += 1
-            if not applied or self.residual() <= tol:
+            if not applied or self._worst(everything) <= tol:
                 return sweep + 1
         return max_sweeps
