@@ -274,6 +274,19 @@ def test_passages_are_found_and_clean_texts_left(spark):
     assert substring_chains.passages(docs_of(spark, [None, ""])).count() == 0
 
 
+def test_a_passage_of_many_documents_is_dealt_into_bundles(spark, monkeypatch):
+    r = np.random.default_rng(4)
+    shared = " ".join(f"s{i}" for i in range(70))
+    texts = [" ".join(f"w{j}" for j in r.integers(0, 10**6, 20)) + " " + shared + " " + " ".join(f"v{j}" for j in r.integers(0, 10**6, 20)) for _ in range(40)]
+    docs = docs_of(spark, texts)
+    whole = sorted(map(tuple, substring_chains.passages(docs).collect()))
+    monkeypatch.setattr(substring_chains, "BUNDLE", 4)
+    monkeypatch.setattr(substring_chains, "PIECES", 2000)
+    assert sorted(map(tuple, substring_chains.passages(docs).collect())) == whole
+    assert len(whole) == 78 and {x[0] for x in whole} == {r.doc_id for r in docs.collect()}
+    assert all((x[1], x[2]) == (20, 90) for x in whole)
+
+
 def brute_chain(points, k, gap, cost):
     points = sorted(set(points))
     best = []
