@@ -61,10 +61,10 @@ def timed_walk(cube: Cube, steps: int, seed: int = 1, sizes: Sequence[int] | Non
 
 
 def random_sums(store: DataFrame, spec: CubeSpec, n: int, seed: int = 1, most: int | None = None) -> DataFrame:
-    """``n`` candidate sums in hash order: the same for a seed, and any candidate as likely as any other."""
+    """``n`` candidate sums in the order of a digest: the same for a seed on any engine, and any candidate as likely as any other."""
     c = candidates(store, spec, most=most)
     levels = [x for x in c.columns if x in spec.levels]
-    key = F.xxhash64(F.col("grouping"), *[F.coalesce(F.col(x).cast("string"), F.lit("∅")) for x in levels], F.lit(seed))
+    key = F.md5(F.concat_ws("|", F.lit(str(seed)), "grouping", *[F.coalesce(F.col(x).cast("string"), F.lit("∅")) for x in levels]))
     return c.orderBy(key, "grouping", *levels).limit(n)
 
 

@@ -206,7 +206,16 @@ def fit_factored_k5(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _k5(scaling.attach_expected(own, scaling.fit_factored(own, K5, 5)))
 
 
-@query()
+def _parallel_sql(sweeps: int) -> str:
+    """Each sweep moves a region by the mean of the log ratios of the total, its role and its turn."""
+    ratio = lambda over: f"pow(sum(a) OVER ({over}) / sum(n * e) OVER ({over}), 1.0 / 3)"
+    move = " * ".join(ratio(over) for over in ("", "PARTITION BY role", "PARTITION BY turn"))
+    steps = ["s0 AS (SELECT role, turn, count(*) AS n, CAST(sum(actual) AS DOUBLE) AS a, (SELECT sum(actual) * 1.0 / count(*) FROM k) AS e FROM k GROUP BY ALL)"]
+    steps += [f"s{i + 1} AS (SELECT role, turn, n, a, e * {move} AS e FROM s{i})" for i in range(sweeps)]
+    return f"WITH k AS {c('chat_volume')}, {', '.join(steps)} SELECT role, turn, n AS n_cells, round(e, 3) + 0.0 AS expected FROM s{sweeps}"
+
+
+@query(_parallel_sql(12))
 def fit_parallel_baseline(spark: SparkSession, sf_dir: str) -> DataFrame:
     own = cube(spark, sf_dir, "chat_volume")
     done = scaling.fit_parallel(regions.of_views(own, [V("role"), V("turn")]).rows, [V("role"), V("turn")], 12)
@@ -503,7 +512,7 @@ def timed_walk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(x["step"], x["view"].to_json(), round(x["at"], 3), x["query"]) for x in workload.timed_walk(own, 12, 2)], "step int, view string, at double, query boolean")
 
 
-@query()
+@query(_CAND + " SELECT grouping, lang, source, len_bucket, CAST(actual AS BIGINT) AS actual FROM g ORDER BY md5('1|' || grouping || '|' || coalesce(lang, '∅') || '|' || coalesce(source, '∅') || '|' || coalesce(CAST(len_bucket AS VARCHAR), '∅')) LIMIT 10")
 def random_sums(spark: SparkSession, sf_dir: str) -> DataFrame:
     own = cube(spark, sf_dir, "docs_volume")
     return workload.random_sums(scaling.start(own), own.spec, 10).select("grouping", "lang", "source", "len_bucket", "actual")
@@ -780,12 +789,12 @@ def dwell_minutes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return d.select("user_id", "event_id", F.floor(F.col("dwell_s") / 60).alias("minutes"))
 
 
-@query()
+@query("SELECT user_id, event_id, round(epoch(lead(ts) OVER w) - epoch(ts), 3) + 0.0 AS dwell_s, event_type = 'purchase' AS marked FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id) QUALIFY lead(ts) OVER w IS NOT NULL")
 def stream_dwell(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _streamed(spark, visits.dwell(visits.source(spark, sf_dir)), "cube_dwell")
+    return rounded(_streamed(spark, visits.dwell(visits.source(spark, sf_dir)), "cube_dwell"), "dwell_s", digits=3)
 
 
-@query()
+@query("WITH g AS (SELECT user_id, ts, event_id, CASE WHEN ts - lag(ts) OVER w < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, count(*) AS n FROM s GROUP BY user_id, k HAVING max(ts) + INTERVAL 30 MINUTE <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)")
 def stream_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _streamed(spark, visits.sessions(visits.source(spark, sf_dir)), "cube_sessions").select("user_id", "n")
 

@@ -35,15 +35,14 @@ def dwell(events: DataFrame, mark: str = "purchase", late: str = "1 hour") -> Da
 
     def run(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         last = state.get if state.exists else None
-        for pdf in parts:
-            pdf = pdf.sort_values(["ts", "event_id"])
-            rows = []
-            for r in pdf.itertuples():
-                at = r.ts.timestamp()
-                if last is not None:
-                    rows.append((key[0], last[0], at - last[1], last[2]))
-                last = (int(r.event_id), float(at), r.event_type == mark)
-            yield pd.DataFrame(rows, columns=["user_id", "event_id", "dwell_s", "marked"])
+        # parts come in no order, so that a user's looks of one micro-batch are sorted together; the trigger bounds them
+        rows = []
+        for r in pd.concat(parts).sort_values(["ts", "event_id"]).itertuples():
+            at = r.ts.timestamp()
+            if last is not None:
+                rows.append((key[0], last[0], at - last[1], last[2]))
+            last = (int(r.event_id), float(at), r.event_type == mark)
+        yield pd.DataFrame(rows, columns=["user_id", "event_id", "dwell_s", "marked"])
         if last is not None:
             state.update(last)
 
