@@ -287,6 +287,20 @@ def test_a_passage_of_many_documents_is_dealt_into_bundles(spark, monkeypatch):
     assert all((x[1], x[2]) == (20, 90) for x in whole)
 
 
+def test_a_passage_whose_halves_stand_in_lower_documents_is_found(spark, monkeypatch):
+    r = np.random.default_rng(7)
+    fresh = lambda n: [f"w{j}" for j in r.integers(0, 10**9, n)]
+    texts = []
+    for _ in range(10):
+        passage = fresh(80)
+        texts += [fresh(20) + passage[:40] + fresh(20), fresh(20) + passage[40:] + fresh(20), fresh(30) + passage + fresh(30), passage + fresh(30)]
+    docs = docs_of(spark, [" ".join(t) for t in texts])
+    wanted = {(4 * i + a, 4 * i + b) for i in range(10) for a, b in ((2, 3), (3, 2))}
+    for few in (substring_chains.FEW, 1):  # and by the second round alone
+        monkeypatch.setattr(substring_chains, "FEW", few)
+        assert {(x.doc_id, x.partner_id) for x in substring_chains.passages(docs).collect()} == wanted
+
+
 def brute_chain(points, k, gap, cost):
     points = sorted(set(points))
     best = []
