@@ -301,6 +301,20 @@ def test_a_passage_whose_halves_stand_in_lower_documents_is_found(spark, monkeyp
         assert {(x.doc_id, x.partner_id) for x in substring_chains.passages(docs).collect()} == wanted
 
 
+def test_fuzzy_passages_are_found_as_by_all_shared_seeds(spark):
+    r = np.random.default_rng(8)
+    fresh = lambda n: [f"w{j}" for j in r.integers(0, 10**9, n)]
+    texts, wanted = [], set()
+    for n in (60, 61, 62, 63, 64, 65, 66, 67, 68, 69):
+        for each in (6, 7, 8):
+            passage = fresh(n)
+            fuzzy = [w if i % each else fresh(1)[0] for i, w in enumerate(passage, 1)]
+            wanted.add((len(texts) + 1, len(texts)))
+            texts += [fresh(20) + passage + fresh(20), fresh(5) + fuzzy + fresh(9)]
+    found = {(x.doc_id, x.partner_id) for x in substring_chains.passages(docs_of(spark, [" ".join(t) for t in texts])).collect()}
+    assert wanted <= found
+
+
 def brute_chain(points, k, gap, cost):
     points = sorted(set(points))
     best = []
