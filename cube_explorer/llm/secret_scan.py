@@ -20,9 +20,9 @@ _ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 _HEX = re.compile(r"[0-9a-f]{16,}")
 _USER = re.compile(r"""(?:user(?:name)?|login|client_?id|access_?key_?id|account)["']?\x20*[:=]\x20*["']?([A-Za-z0-9@._-]{3,64})""", re.I | re.A)
 _WEAK_SECRET = re.compile(r"""(?:pass(?:word|wd|phrase)?|pwd|secret|token|api_?key|credential)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]{6,})""", re.I | re.A)
-_ENDPOINT = re.compile(r"""(?:[a-z][a-z0-9+.-]{1,15}://[A-Za-z0-9.-]+(?::[0-9]{1,5})?|(?:host|server|endpoint|hostname)["']?\x20*[:=]\x20*["']?[A-Za-z0-9.-]{4,}(?::[0-9]{1,5})?)""", re.A)
-#: What must stand in a lower-cased text for a weak part to be possible; each is a fixed string, so this is a fast scan.
-_USER_CUE, _SECRET_CUE, _ENDPOINT_CUE = re.compile(r"user|login|client|access|account", re.I | re.A), re.compile(r"pass|pwd|secret|token|api_?key|credential", re.I | re.A), re.compile(r"://|host|server|endpoint")
+_ENDPOINT = re.compile(r"""(?:[a-z][a-z0-9+.-]{1,15}://[A-Za-z0-9.-]+(?::[0-9]{1,5})?|(?:host|server|endpoint|hostname)["']?\x20*[:=]\x20*["']?[A-Za-z0-9.-]{4,}(?::[0-9]{1,5})?)""", re.I | re.A)
+#: What must stand in a text, in any case, for a weak part to be possible; each is a fixed string, so this is a fast scan.
+_USER_CUE, _SECRET_CUE, _ENDPOINT_CUE = re.compile(r"user|login|client|access|account", re.I | re.A), re.compile(r"pass|pwd|secret|token|api_?key|credential", re.I | re.A), re.compile(r"://|host|server|endpoint", re.I | re.A)
 #: Code points that parts of one credential may lie apart, within one scope.
 REACH = 200
 Span = tuple[int, int]

@@ -250,6 +250,13 @@ def test_kernels():
     assert abs(kernels.odd_estimate((x ^ y).sum(), 512, 2048) - 900 / 1100) < 0.06
 
 
+def test_endpoints_are_linked_in_any_case():
+    for text in ("DB_HOST=db.example.org\nDB_PASSWORD=hunter22", "Host: db.example.org, pwd: hunter22", "ENDPOINT=db.example.org PASSWD=hunter22", "HTTPS://db.example.org token=hunter22"):
+        _, linked = secret_scan.find(text)
+        assert [text[s:e] for s, e in linked["linked_secret"]] == ["hunter22"] and len(linked["linked_endpoint"]) == 1
+        assert "hunter22" not in secret_scan.redacted(text)
+
+
 # --- substring chains ------------------------------------------------------------------------------------------------
 
 
