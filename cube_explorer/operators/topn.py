@@ -67,9 +67,20 @@ def cells(store: DataFrame, spec: CubeSpec, n: int = 10, kind: str = "two_sided"
 RATIOS = {"two_sided": 17, "literal": 33}
 
 
-def grid(g: int = 17, widest: float = 32.0) -> np.ndarray:
-    """Ratios that a chosen row may have in the search, geometric around 1."""
-    return np.exp(np.linspace(-math.log(widest), math.log(widest), g))
+def grid(g: int = 17, widest: float = 32.0, low: float = 1.0, high: float = 1.0) -> np.ndarray:
+    """Ratios that a chosen row may have in the search, geometric around 1: ``g`` between ``1 / widest`` and ``widest``, and on at the same
+    step as far as ``low`` and ``high``."""
+    step = 2 * math.log(widest) / (g - 1)
+    below, above = (max(0, math.ceil((abs(math.log(x)) - math.log(widest)) / step - 1e-9)) for x in (min(low, 1.0), max(high, 1.0)))
+    return np.exp(-math.log(widest) + step * np.arange(-below, g + above))
+
+
+def _ends(flat: DataFrame) -> tuple[float, float]:
+    """Smallest and largest ``actual / expected`` of the cells, between which those of all sums lie; nothing actual counts as 1/1024."""
+    ratio = F.when((F.col("expected") > 0) & (F.col("actual") >= 0), F.greatest(F.col("actual"), F.col("expected") / 1024) / F.col("expected"))
+    exact = F.when((F.col("expected") > 0) & (F.col("actual") > 0), F.col("actual") / F.col("expected"))
+    ends = flat.agg(F.least(F.min(ratio), F.min(exact)).alias("low"), F.max(exact).alias("high")).first()
+    return ends.low or 1.0, ends.high or 1.0
 
 
 def bracket(a: np.ndarray | float, e: np.ndarray | float, kind: str, ratios: np.ndarray) -> np.ndarray:
@@ -153,8 +164,9 @@ def one_pass(store: DataFrame, spec: CubeSpec, n: int = 10, order: Sequence[str]
     """
     order = list(order or [level for d in spec.dimensions for level in reversed(d.levels)])
     part = store.where(inside(within)) if within else store
-    r = grid(ratios or RATIOS[kind])
     flat = part.groupBy(*order).agg(F.sum("actual").cast("double").alias("actual"), F.sum(F.col("expected") * F.col("n_cells")).alias("expected"))
+    low, high = _ends(flat)
+    r = grid(ratios or RATIOS[kind], low=low, high=high)
     depth = len(order) - 1
     keys = [f"_{i}" for i in range(len(order))]
     flat = flat.select(*[F.coalesce(F.col(c).cast("string"), F.lit("\0")).alias(k) for c, k in zip(order, keys, strict=True)], "actual", "expected")

@@ -171,6 +171,14 @@ def test_one_pass_in_spark_matches_the_fold(docs):
     assert topn.one_pass(store, docs.spec, 0, ["lang", "source"]).count() == 0
 
 
+def test_one_pass_tells_very_large_ratios_apart(spark):
+    rows = [("p", "x", 100.0, 1, 3.0), ("p", "z", 1000.0, 1, 1156.99), ("q", "y", 60.0, 1, 0.01)]
+    store = spark.createDataFrame(rows, "a string, b string, actual double, n_cells long, expected double")
+    out = topn.one_pass(store, None, 1, ["a", "b"]).collect()
+    assert [r.actual for r in out] == [60.0] and out[0].gain == pytest.approx(gain_value(60.0, 0.01))
+    assert topn.grid(17, low=0.5, high=30.0) == pytest.approx(topn.grid(17)) and topn.grid(17, high=6000.0)[-1] >= 6000.0
+
+
 def test_planted_surprise_comes_first(spark, sf):
     own = workload.plant(cube(spark, sf, "grocery_like"), {"r_name": "ASIA", "segment": "BUILDING"}, 6)
     row = topn.one_pass(scaling.start(own), own.spec, 2, ["r_name", "segment", "flag"]).first()
