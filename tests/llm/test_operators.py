@@ -10,7 +10,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from cube_explorer.llm import ann, byte_bpe, cover_tree, kernels, mixing, near_dedup, pii, secret_scan, substring_chains, token_counts, toxicity
+from cube_explorer.llm import ann, byte_bpe, cover_tree, kernels, mixing, near_dedup, pii, secret_scan, token_counts, toxicity
 from cube_explorer.llm.components import components
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, digest string, rep int, list int"
@@ -257,100 +257,6 @@ def test_endpoints_are_linked_in_any_case():
         assert "hunter22" not in secret_scan.redacted(text)
 
 
-# --- substring chains ------------------------------------------------------------------------------------------------
-
-
-def test_passages_are_found_and_clean_texts_left(spark):
-    r = random.Random(4)
-    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(5))
-    fresh = lambda n: [word() for _ in range(n)]
-    passage = fresh(70)
-    fuzzy = list(passage)
-    for i in (11, 30, 52):
-        fuzzy[i] = word()
-    texts = [" ".join(w) for w in (fresh(90) + passage + fresh(40), passage + fresh(10), fresh(300) + fuzzy, fresh(200), passage[:30] + fresh(80), ["echo"] * 200 + fresh(9), fresh(7) + ["echo"] * 120)]
-    texts += [None, "", "one two"]
-    out = substring_chains.passages(docs_of(spark, texts)).collect()
-    found = {(x.doc_id, x.partner_id) for x in out}
-    assert {(1, 0), (0, 1), (2, 0), (0, 2), (5, 6), (6, 5)} <= found
-    assert not {3, 4, 7, 8, 9} & {x.doc_id for x in out}
-    row = next(x for x in out if (x.doc_id, x.partner_id) == (1, 0))
-    assert (row.start_word, row.end_word, row.partner_start, row.partner_end, row.n_equal) == (0, 70, 90, 160, 70)
-    row = next(x for x in out if (x.doc_id, x.partner_id) == (2, 0))
-    assert row.start_word <= 305 and row.end_word >= 365 and row.n_equal >= 0.8 * (row.end_word - row.start_word)
-    assert substring_chains.passages(docs_of(spark, [None, ""])).count() == 0
-
-
-def test_a_passage_of_many_documents_is_dealt_into_bundles(spark, monkeypatch):
-    r = np.random.default_rng(4)
-    shared = " ".join(f"s{i}" for i in range(70))
-    texts = [" ".join(f"w{j}" for j in r.integers(0, 10**6, 20)) + " " + shared + " " + " ".join(f"v{j}" for j in r.integers(0, 10**6, 20)) for _ in range(40)]
-    docs = docs_of(spark, texts)
-    whole = sorted(map(tuple, substring_chains.passages(docs).collect()))
-    monkeypatch.setattr(substring_chains, "BUNDLE", 4)
-    monkeypatch.setattr(substring_chains, "PIECES", 2000)
-    assert sorted(map(tuple, substring_chains.passages(docs).collect())) == whole
-    assert len(whole) == 78 and {x[0] for x in whole} == {r.doc_id for r in docs.collect()}
-    assert all((x[1], x[2]) == (20, 90) for x in whole)
-
-
-def test_a_passage_whose_halves_stand_in_lower_documents_is_found(spark, monkeypatch):
-    r = np.random.default_rng(7)
-    fresh = lambda n: [f"w{j}" for j in r.integers(0, 10**9, n)]
-    texts = []
-    for _ in range(10):
-        passage = fresh(80)
-        texts += [fresh(20) + passage[:40] + fresh(20), fresh(20) + passage[40:] + fresh(20), fresh(30) + passage + fresh(30), passage + fresh(30)]
-    docs = docs_of(spark, [" ".join(t) for t in texts])
-    wanted = {(4 * i + a, 4 * i + b) for i in range(10) for a, b in ((2, 3), (3, 2))}
-    for few in (substring_chains.FEW, 1):  # and by the second round alone
-        monkeypatch.setattr(substring_chains, "FEW", few)
-        assert {(x.doc_id, x.partner_id) for x in substring_chains.passages(docs).collect()} == wanted
-
-
-def test_fuzzy_passages_are_found_as_by_all_shared_seeds(spark):
-    r = np.random.default_rng(8)
-    fresh = lambda n: [f"w{j}" for j in r.integers(0, 10**9, n)]
-    texts, wanted = [], set()
-    for n in (60, 61, 62, 63, 64, 65, 66, 67, 68, 69):
-        for each in (6, 7, 8):
-            passage = fresh(n)
-            fuzzy = [w if i % each else fresh(1)[0] for i, w in enumerate(passage, 1)]
-            wanted.add((len(texts) + 1, len(texts)))
-            texts += [fresh(20) + passage + fresh(20), fresh(5) + fuzzy + fresh(9)]
-    found = {(x.doc_id, x.partner_id) for x in substring_chains.passages(docs_of(spark, [" ".join(t) for t in texts])).collect()}
-    assert wanted <= found
-
-
-def brute_chain(points, k, gap, cost):
-    points = sorted(set(points))
-    best = []
-    for i, (x, y) in enumerate(points):
-        s = float(k)
-        for j in range(i):
-            dx, dy = x - points[j][0], y - points[j][1]
-            if dx > 0 and dy > 0 and dx - k <= gap and dy - k <= gap:
-                s = max(s, best[j] + min(k, dx, dy) - cost * abs(dx - dy))
-        best.append(s)
-    return max(best)
-
-
-@settings(max_examples=60, deadline=None)
-@given(st.integers(0, 10_000))
-def test_chains_come_near_the_best(seed):
-    r = random.Random(seed)
-    diagonal = r.randint(0, 30)
-    points = [(x, x + diagonal + r.choice([0, 0, 0, 1])) for x in range(0, 200, 7)] + [(r.randint(0, 200), r.randint(0, 230)) for _ in range(20)]
-    own = substring_chains.chains(points)
-    assert sorted(p for c in own for p in c) == sorted(set(points))
-    assert all(a[0] < b[0] and a[1] < b[1] for c in own for a, b in zip(c, c[1:], strict=False))
-
-    def worth(c):
-        return 5.0 + sum(min(5, b[0] - a[0], b[1] - a[1]) - 0.25 * abs((b[0] - a[0]) - (b[1] - a[1])) for a, b in zip(c, c[1:], strict=False))
-
-    assert max(map(worth, own)) >= 0.9 * brute_chain(points, 5, substring_chains.MOST_GAP, substring_chains.GAP_COST)
-
-
 # --- toxicity --------------------------------------------------------------------------------------------------------
 
 
