@@ -69,6 +69,13 @@ def slices(batches: Iterator[pa.RecordBatch], column: str, max_bytes: int = 4 <<
             yield batch.slice(at, step)
 
 
+def row_slices(batch: pa.RecordBatch, max_bytes: int) -> Iterator[pa.RecordBatch]:
+    """Cuts a batch so that a slice holds about ``max_bytes`` in all columns."""
+    step = max(1, int(batch.num_rows * max_bytes / max(1, batch.nbytes)))
+    for at in range(0, batch.num_rows, step):
+        yield batch.slice(at, step)
+
+
 def give_back() -> None:
     """Hands freed memory back to the system at the end of a task, since a worker that's used again would keep it."""
     pa.default_memory_pool().release_unused()
