@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -21,6 +22,8 @@ def shared_dir(spark: SparkSession) -> str:
     if named:
         return named.rstrip("/")
     if not getattr(spark, "_cube_dir", None):
+        if not re.fullmatch(r"local(\[[^,\]]*\])?", spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         spark._cube_dir = "file://" + tempfile.mkdtemp(prefix="cube_explorer_")
     return spark._cube_dir
 
