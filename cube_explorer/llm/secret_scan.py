@@ -57,8 +57,8 @@ def scopes(text: str) -> list[int]:
 def link(text: str, found: dict[str, list[Span]], reach: int = REACH) -> dict[str, list[Span]]:
     """Interval join: parts of one scope whose gap is at most ``reach``, kept where a secret meets an identifier or an endpoint.
 
-    Each secret looks up its neighbours by bisection in the sorted starts, so that the cost follows the parts and
-    the links, not the product of the kinds. A part that overlaps the secret itself isn't its complement.
+    Each secret looks up the parts that begin soon after it in the sorted starts and those that end shortly before it in the sorted
+    ends, so that the cost follows the parts and the links, however long a part is. A part that overlaps the secret itself isn't its complement.
     """
     out: dict[str, list[Span]] = {kind: [] for kind in ADDED}
     secrets = found["linked_secret"]
@@ -70,12 +70,13 @@ def link(text: str, found: dict[str, list[Span]], reach: int = REACH) -> dict[st
         own = found[kind]
         if not own:
             continue
-        longest = max(e - s for s, e in own)
-        starts = [s for s, _ in own]
+        by_end = sorted(own, key=lambda span: (span[1], span[0]))
+        starts, ends = [s for s, _ in own], [e for _, e in by_end]
         hit: set[Span] = set()
         for secret in secrets:
-            low, high = bisect.bisect_left(starts, secret[0] - reach - longest), bisect.bisect_right(starts, secret[1] + reach)
-            near = [x for x in own[low:high] if secret[0] - x[1] <= reach and (x[1] <= secret[0] or x[0] >= secret[1]) and of(x) == of(secret)]
+            after = own[bisect.bisect_left(starts, secret[1]) : bisect.bisect_right(starts, secret[1] + reach)]
+            before = by_end[bisect.bisect_left(ends, secret[0] - reach) : bisect.bisect_right(ends, secret[0])]
+            near = [x for x in (*before, *after) if of(x) == of(secret)]
             if near:
                 hit.update(near)
                 out["linked_secret"].append(secret)
