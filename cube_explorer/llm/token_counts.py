@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import as_texts, shared_dir, slices
+from .common import as_texts, materialise, shared_dir, slices
 
 LIMIT = 4096
 CACHE_SCHEMA = "version string, digest binary, n_tokens long"
@@ -98,6 +98,7 @@ def token_counts(docs: DataFrame, name: str = "piece_bpe_32k.model", cache: str
     spark = docs.sparkSession
     cache = cache or f"{shared_dir(spark)}/token_counts-{uuid.uuid4().hex}"
     version = update_cache(docs, cache, name, text_col)
-    counts = read_cache(spark, cache, version).groupBy("digest").agg(F.max("n_tokens").alias("n_tokens"))
+    # a written table beside plain rows: Spark can split the join of a text with very many copies
+    counts = materialise(read_cache(spark, cache, version).groupBy("digest").agg(F.max("n_tokens").alias("n_tokens")), "counts")
     rows = docs.select(F.col(id_col).alias("doc_id"), F.octet_length(normalised(F.col(text_col))).cast("long").alias("n_bytes"), digest(F.col(text_col)).alias("digest"))
     return rows.join(counts, "digest").select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
