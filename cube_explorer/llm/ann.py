@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 import numpy as np
@@ -11,8 +12,11 @@ from pyspark.sql import functions as F
 
 from .common import finite_vector, materialise
 
+#: Parts of a query's results that are merged before the last merge.
+MERGES = 256
 #: Rows that the centroids and codebooks are fitted on, by hash order; every row is indexed.
 SAMPLE = 12_000
+#: Lists at least; there are as many as the root of the number of rows, as far as the sample holds 4 k rows for each.
 LISTS, PARTS, CODES = 32, 16, 64
 #: Rows of a list that one task searches at once; longer lists are split.
 BLOCK = 1024
@@ -110,30 +114,31 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 20, sample: int = SA
     list is many tasks. Each (list part, query that probes it) is scored by tables on the codes of the residuals;
     the best ``rerank`` are scored exactly, and the best ``k`` of these go on. Ties go to the smaller id, also inside the codes'
     order. A part returns only scores that may be among the k best, by the k-th score in the sample. A row is never its own neighbour. Vectors that are null, zero, of another length than most, or hold null or
-    non-finite components take no part, nor do rows without an id. No valid rows: an empty result.
+    non-finite components take no part, nor do rows without an id. Rows that share an id count once, with the smallest of their vectors in order of
+    components. Other columns are ignored. No valid rows: an empty result.
     """
     spark = vectors.sparkSession
     out_schema = "query_id long, vec_id long, score double"
-    valid = lambda df: df.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding")).where(F.col("vec_id").isNotNull() & finite_vector(F.col("embedding")))
-    rows, asks = valid(vectors), valid(queries)
+    valid = lambda df: df.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding")).where(F.col("vec_id").isNotNull() & finite_vector(F.col("embedding"))).groupBy("vec_id").agg(F.min("embedding").alias("embedding"))
+    rows, asks = materialise(valid(vectors), "vectors"), valid(queries)
     usual = rows.groupBy(F.size("embedding").alias("d")).count().orderBy(F.desc("count"), "d").first()
     empty = spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
     if usual is None:
         return empty
     rows, asks = (x.where(F.size("embedding") == usual.d) for x in (rows, asks))
     picked = rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample).select("embedding").collect()
-    index = fit(np.array([r.embedding for r in picked], np.float64), lists, parts, codes, k, recall)
+    seen = np.array([r.embedding for r in picked], np.float64)
+    index = fit(seen, max(lists, math.isqrt(rows.count())), parts, codes, k, recall)
+    shared = spark.sparkContext.broadcast((index, seen, index.assign(seen)))  # the sample's bound is this one's
 
     @F.pandas_udf("int")
     def assign(x: pd.Series) -> pd.Series:
-        return pd.Series(index.assign(_vectors(x)), dtype="int32")
-
-    seen = np.array([r.embedding for r in picked], np.float64)
-    seen_list = index.assign(seen)
+        return pd.Series(shared.value[0].assign(_vectors(x)), dtype="int32")
 
     @F.pandas_udf("lists array<int>, floor double")
     def probe(x: pd.Series) -> pd.DataFrame:
         """The lists to probe, and a score under which no row can be among the k best: 2k rows of the sample, in these lists, beat it."""
+        index, seen, seen_list = shared.value
         q = _vectors(x)
         near, floor = index.nearest_lists(q), np.full(len(q), -np.inf)
         for at in range(0, len(q) if len(seen) > 2 * k else 0, 256):
@@ -153,6 +158,7 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 20, sample: int = SA
     def scan(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         if not len(left) or not len(right):
             return pd.DataFrame({"query_id": np.zeros(0, np.int64), "vec_id": np.zeros(0, np.int64), "score": np.zeros(0)})
+        index = shared.value[0]
         left = left.sort_values("vec_id", kind="stable")
         x, ids = _vectors(left["embedding"]), left["vec_id"].to_numpy()
         centre = index.centroids[int(left["list"].iloc[0])]
@@ -182,8 +188,10 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 20, sample: int = SA
         return pd.concat(found)
 
     near = blocked.select("list", "block", "vec_id", "embedding").groupBy("list", "block").cogroup(probing.select("list", "block", "vec_id", "embedding", "floor").groupBy("list", "block")).applyInPandas(scan, out_schema)
-    # the k best of each query meet as one bounded array: a query has at most k rows from each part it probed
-    best = near.groupBy("query_id").agg(F.slice(F.sort_array(F.collect_list(F.struct((-F.col("score")).alias("s"), F.col("vec_id").alias("v")))), 1, k).alias("best"))
+    # a query has at most k rows from each part it probed; these meet in two steps, so that no array grows with the table
+    one = F.struct((-F.col("score")).alias("s"), F.col("vec_id").alias("v"))
+    some = near.groupBy("query_id", F.pmod(F.xxhash64("vec_id"), F.lit(MERGES)).alias("_m")).agg(F.slice(F.sort_array(F.collect_list(one)), 1, k).alias("best"))
+    best = some.groupBy("query_id").agg(F.slice(F.sort_array(F.flatten(F.collect_list("best"))), 1, k).alias("best"))
     flat = best.select("query_id", F.posexplode("best").alias("rank", "b"))
     return flat.select("query_id", (F.col("rank") + 1).cast("int").alias("rank"), F.col("b.v").alias("vec_id"), (-F.col("b.s")).alias("score"))
 
