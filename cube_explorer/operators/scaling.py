@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..spark import cut
+from ..spark import cut, discard
 from ..spec import ViewSpec
 from .cube import Cube
 from .system import Counters, Fact, System
@@ -17,6 +17,8 @@ from .views import inside
 
 #: Views after which the lineage of a chain of rescalings ends.
 CUT_EVERY = 4
+#: Sweeps at most, whatever solver runs.
+MAX_SWEEPS = 200
 
 
 @dataclass(frozen=True)
@@ -56,10 +58,16 @@ def start(cube: Cube, prior: DataFrame | str | tuple[str, str] = "uniform") -> D
     return cells.crossJoin(F.broadcast(filled)).withColumn("expected", F.coalesce("prior", "mean") * F.col("scale")).select(*levels, "actual", "n_cells", "expected")
 
 
+def seen_and_expected(store: DataFrame, view: ViewSpec) -> DataFrame:
+    """Each sum of the view with ``_t``, what was seen or is wanted, and ``_e``, what's expected."""
+    part = store.where(inside(view)) if view.pins or view.where else store
+    seen = F.sum("actual").cast("double") if view.target is None else F.lit(float(view.target))
+    return part.groupBy(*view.shown).agg(seen.alias("_t"), F.sum(F.col("expected") * F.col("n_cells")).alias("_e"))
+
+
 def ratios(store: DataFrame, view: ViewSpec) -> DataFrame:
     """For each sum of the view what the expectation must be multiplied by. A sum of zero gives 0; nothing expected leaves it."""
-    part = store.where(inside(view)) if view.pins else store
-    sums = part.groupBy(*view.shown).agg(F.sum("actual").alias("_t"), F.sum(F.col("expected") * F.col("n_cells")).alias("_e"))
+    sums = seen_and_expected(store, view)
     return sums.select(*view.shown, F.when(F.col("_e") > 0, F.col("_t") / F.col("_e")).otherwise(1.0).alias("_r"))
 
 
@@ -81,12 +89,13 @@ def apply_view(store: DataFrame, view: ViewSpec) -> DataFrame:
 
 
 def residual(store: DataFrame, views: Iterable[ViewSpec]) -> float:
-    """The largest ``|seen / expected - 1|`` over all sums of the views."""
-    worst = 0.0
-    for view in views:
-        r = ratios(store, view).agg(F.max(F.abs(F.col("_r") - 1.0)).alias("r")).first().r
-        worst = max(worst, r or 0.0)
-    return worst
+    """The largest share of itself (of 1 for a sum of zero) by which a sum of the views is missed, in one job."""
+    off = F.abs(F.col("_e") - F.col("_t")) / F.when(F.col("_t") > 0, F.col("_t")).otherwise(1.0)
+    each = [seen_and_expected(store, v).agg(F.max(off).alias("r")) for v in views]
+    out = each[0]
+    for x in each[1:]:
+        out = out.unionByName(x)
+    return out.agg(F.max("r")).first()[0] or 0.0
 
 
 def sweep(store: DataFrame, views: Sequence[ViewSpec], sweeps: int, at: int = 0) -> DataFrame:
@@ -100,7 +109,7 @@ def sweep(store: DataFrame, views: Sequence[ViewSpec], sweeps: int, at: int = 0)
     return store
 
 
-def fit_detailed(cube: Cube, views: Sequence[ViewSpec], tol: float = 1e-6, max_sweeps: int = 50, prior: DataFrame | str | tuple[str, str] = "uniform", sweeps: int | None = None, normalise: str = "constraint") -> Model:
+def fit_detailed(cube: Cube, views: Sequence[ViewSpec], tol: float = 1e-6, max_sweeps: int = MAX_SWEEPS, prior: DataFrame | str | tuple[str, str] = "uniform", sweeps: int | None = None, normalise: str = "constraint") -> Model:
     """Cyclic scaling over single cells: every view in turn until no sum is off by more than ``tol``, or for ``sweeps`` sweeps.
 
     ``normalise='constraint'`` counts the total as the first thing seen; ``'sweep'`` rescales to the total after each sweep.
@@ -113,61 +122,74 @@ def _fit(kind: str, store: DataFrame, views: Sequence[ViewSpec], tol: float, max
     total = ViewSpec()
     order = [total, *(v for v in views if v != total)] if normalise == "constraint" else [*(v for v in views if v != total), total]
     if sweeps is not None:
-        done = sweep(store, order, sweeps)
-        return Model(kind, done, float("nan"), Counters(sweeps=sweeps, applications=sweeps * len(order)))
+        done = cut(sweep(store, order, sweeps))
+        return Model(kind, done, residual(done, order), Counters(sweeps=sweeps, applications=sweeps * len(order)))
     counters, off = Counters(), float("inf")
     while counters.sweeps < max_sweeps and off > tol:
-        store = cut(sweep(store, order, 1))
+        last, store = store, cut(sweep(store, order, 1))
+        discard(last)
         off = residual(store, order)
         counters.sweeps += 1
         counters.applications += len(order)
     return Model(kind, store, off, counters)
 
 
-def fit_regions(store: DataFrame, views: Sequence[ViewSpec], tol: float = 1e-6, max_sweeps: int = 50, sweeps: int | None = None, normalise: str = "constraint", solver: str = "auto", cells_in_task: int = 2_000_000) -> Model:
+def fit_regions(store: DataFrame, views: Sequence[ViewSpec], tol: float = 1e-6, max_sweeps: int = MAX_SWEEPS, sweeps: int | None = None, normalise: str = "constraint", solver: str = "auto", cells_in_task: int = 2_000_000) -> Model:
     """The same on regions: one entry for all cells that share an expectation, weighted by their number.
 
     ``solver``: ``distributed`` runs a job a view; ``single_task`` one numpy loop in one task; ``auto`` takes the task while
-    regions times views stay under ``cells_in_task``, which bounds its memory.
+    regions times views stay under ``cells_in_task``, which bounds its memory. Both stop by the same rule and report the same residual and counters.
     """
     if solver == "auto":
-        solver = "single_task" if sweeps is None and store.count() * (len(views) + 1) <= cells_in_task else "distributed"
+        solver = "single_task" if store.count() * (len(views) + 1) <= cells_in_task else "distributed"
     if solver == "single_task":
-        return fit_single_task(store, views, tol, max_sweeps if sweeps is None else sweeps, exact_sweeps=sweeps is not None)
+        return fit_single_task(store, views, tol, max_sweeps if sweeps is None else sweeps, exact_sweeps=sweeps is not None, normalise=normalise)
     return _fit("regions", store, views, tol, max_sweeps, sweeps, normalise)
 
 
-def fit_single_task(store: DataFrame, views: Sequence[ViewSpec], tol: float = 1e-6, max_sweeps: int = 200, exact_sweeps: bool = False, by: Sequence[str] = ()) -> Model:
-    """Numpy sweeps in one task a group of ``by`` (cube and user, so that many users' models are fitted in one job)."""
+def fit_single_task(store: DataFrame, views: Sequence[ViewSpec], tol: float = 1e-6, max_sweeps: int = MAX_SWEEPS, exact_sweeps: bool = False, by: Sequence[str] = (), normalise: str = "constraint") -> Model:
+    """Numpy sweeps in one task a group of ``by`` (cube and user, so that many users' models are fitted in one job).
+
+    The residual is that of the worst group, sweeps those of the slowest, applications and entries those of all.
+    """
     names = list(store.columns)
     total = ViewSpec()
-    order = [total, *(v for v in views if v != total)]
+    order = [total, *(v for v in views if v != total)] if normalise == "constraint" else [*(v for v in views if v != total), total]
+    marks = {v: f"_in{i}" for i, v in enumerate(order) if v.where}
+    marked = store.withColumns({name: inside(v) for v, name in marks.items()}) if marks else store
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         own = System.of_rows(pdf)
         for v in order:
-            own.add([Fact.of(m, own) for m in members(pdf, v)])
+            facts = [Fact.of(m, own) for m in members(pdf, v, marks.get(v))]
+            if v.target is not None:
+                for f in facts:
+                    f.target = float(v.target)
+            own.add(facts)
         own.fit(-1.0 if exact_sweeps else tol, max_sweeps)
         pdf["expected"] = own.expected
-        return pdf[names]
+        counts = {"_off": own.residual(), "_sweeps": own.counters.sweeps, "_applied": own.counters.applications, "_entries": own.counters.entries}
+        return pdf[names].assign(**{c: [v] + [0] * (len(pdf) - 1) for c, v in counts.items()})
 
-    done = store.groupBy(*by).applyInPandas(run, store.schema)
-    return Model("regions", done, float("nan"), Counters())
+    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in store.schema), "_off double, _sweeps long, _applied long, _entries long"])
+    done = cut(marked.groupBy(*by).applyInPandas(run, schema))
+    told = done.agg(F.max("_off").alias("off"), F.max("_sweeps").alias("s"), F.sum("_applied").alias("a"), F.sum("_entries").alias("e")).first()
+    return Model("regions", done.select(*names), told.off or 0.0, Counters(told.s or 0, told.a or 0, told.e or 0))
 
 
 def fit_cells(cube: Cube, views: Sequence[ViewSpec], tol: float = 1e-6, cells_in_task: int = 2_000_000) -> Model:
     """Cells with expectations, fitted in one task while cells times views stay under ``cells_in_task``, else by a job a view."""
     if cube.n_cells * (len(views) + 1) <= cells_in_task:
         done = fit_single_task(start(cube), views, tol)
-        return Model("detailed", cut(done.store))
+        return Model("detailed", done.store, done.residual, done.counters)
     return fit_detailed(cube, views, tol)
 
 
-def members(pdf: pd.DataFrame, view: ViewSpec) -> list:
-    """Row numbers of each sum of a view, over rows that hold its levels."""
+def members(pdf: pd.DataFrame, view: ViewSpec, mark: str | None = None) -> list:
+    """Row numbers of each sum of a view, over rows that hold its levels; ``mark`` is a column that says which rows its ``where`` holds for."""
     import numpy as np
 
-    on = np.ones(len(pdf), bool)
+    on = pdf[mark].to_numpy(bool) if mark else np.ones(len(pdf), bool)
     for level, member in view.pins:
         on &= (pdf[level].isna() if member is None else pdf[level] == member).to_numpy()
     rows = np.flatnonzero(on)
@@ -178,6 +200,24 @@ def members(pdf: pd.DataFrame, view: ViewSpec) -> list:
     return [rows[x] for x in np.split(order, np.flatnonzero(np.diff(codes[order])) + 1)] if len(rows) else []
 
 
+def fit_factors(store: DataFrame, views: Sequence[ViewSpec], tol: float = 1e-6, max_sweeps: int = MAX_SWEEPS) -> tuple[DataFrame, float]:
+    """The fit with each view's log factor of every row beside it, as ``_f0`` (the total's) and on, and the residual."""
+    order = [ViewSpec(), *(v for v in views if v != ViewSpec())]
+    store, off = store.withColumns({f"_f{i}": F.lit(0.0) for i in range(len(order))}).withColumn("_base", F.col("expected")), float("inf")
+    for _ in range(max_sweeps):
+        last = store
+        for i, view in enumerate(order):
+            store = apply_view(store.withColumn("_old", F.col("expected")), view)
+            step = F.when(F.col("_old") > 0, F.when(F.col("expected") > 0, F.ln(F.col("expected") / F.col("_old"))).otherwise(F.lit(float("-inf")))).otherwise(0.0)
+            store = store.withColumn(f"_f{i}", F.col(f"_f{i}") + step).drop("_old")
+        store = cut(store)
+        discard(last)
+        off = residual(store, order)
+        if off <= tol:
+            break
+    return store, off
+
+
 def fit_parallel(store: DataFrame, views: Sequence[ViewSpec], sweeps: int = 20) -> Model:
     """All views at once: the mean of their log ratios. One job a sweep, more sweeps; another baseline for the cyclic order."""
     views = [ViewSpec(), *(v for v in views if v != ViewSpec())]
@@ -199,6 +239,7 @@ def fit_factored(cube: Cube, views: Sequence[ViewSpec], sweeps: int = 5) -> Mode
     """Only the factors are kept: one small table of ``log_mu`` a view. A cell's expectation is computed when it's scanned."""
     total = ViewSpec()
     order = [total, *(v for v in views if v != total)]
+    cube = Cube(cube.spec, cut(cube.base), cube.version)  # every step scans it
     first = cube.total / cube.n_cells if cube.n_cells else 0.0
     tables: dict[ViewSpec, DataFrame] = {}
     for _ in range(sweeps):

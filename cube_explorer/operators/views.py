@@ -16,13 +16,13 @@ def inside(view: ViewSpec) -> Column:
     out = F.lit(True)
     for level, member in view.pins:
         out = out & (F.col(level).isNull() if member is None else F.coalesce(F.col(level) == F.lit(member), F.lit(False)))
-    return out
+    return out & F.coalesce(F.expr(view.where), F.lit(False)) if view.where else out
 
 
 def resolve(cube: Cube, view: ViewSpec) -> DataFrame:
     """One row for each disjoint sum of the view: the shown members, ``target`` and ``n_cells``. The pins reach the scan."""
     cube.spec.validate(view)
-    part = cube.base.where(inside(view)) if view.pins else cube.base
+    part = cube.base.where(inside(view)) if view.pins or view.where else cube.base
     return part.groupBy(*view.shown).agg(F.sum("actual").alias("target"), F.count("*").alias("n_cells"))
 
 
@@ -39,11 +39,3 @@ def resolve_many(cube: Cube, views: Sequence[ViewSpec]) -> DataFrame:
     number = {mask(v): i for i, v in reversed(list(enumerate(views)))}
     view_id = F.create_map(*[F.lit(x) for kv in number.items() for x in kv])[F.col("_g").cast("int")]
     return grouped.select(view_id.alias("view_id"), *levels, "target", "n_cells")
-
-
-def custom(cube: Cube, predicate: str, target: float) -> tuple[str, float, int]:
-    """A constraint of the user's own on the cells where ``predicate`` (SQL) holds: the predicate, its target, its cells."""
-    n = cube.base.where(predicate).count()
-    if target < 0 or (n == 0 and target > 0):
-        raise ValueError("a target is not negative, and zero where no cell is meant")
-    return predicate, float(target), n

@@ -5,29 +5,31 @@ from __future__ import annotations
 import random
 from collections.abc import Sequence
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..spec import CubeSpec, ViewSpec
 from .cube import Cube
 from .gain import candidates
+from .views import resolve
 
 
-def members(cube: Cube, level: str, seed: int, n: int = 64) -> list:
-    """Some members of a level in a seeded order; at most ``n`` come to the driver."""
-    key = F.xxhash64(F.col(level).cast("string"), F.lit(seed))
-    return [r[0] for r in cube.base.select(level).where(F.col(level).isNotNull()).distinct().orderBy(key, level).limit(n).collect()]
+def member(cube: Cube, level: str, seed: int, step: int) -> object:
+    """One member of a level, any as likely as any other: the first in the order of a seeded hash; None where the level has none."""
+    key = F.xxhash64(F.col(level).cast("string"), F.lit(seed), F.lit(step))
+    row = cube.base.select(level).where(F.col(level).isNotNull()).distinct().orderBy(key, level).first()
+    return row[0] if row else None
 
 
 def walk(cube: Cube, steps: int, seed: int = 1, pin_share: float = 0.5) -> list[ViewSpec]:
     """A walk from the fully aggregated view: at most two dimensions are shown; a move swaps one for another, and the one that goes is
     pinned to one of its members or aggregated. The first two moves add a dimension; levels are drawn evenly."""
     r, spec = random.Random(seed), cube.spec
-    pool = {level: members(cube, level, seed) for level in spec.levels}
     shown: list[str] = []
     pins: dict[str, object] = {}
     out = [ViewSpec()]
-    for _ in range(steps):
+    for step in range(steps):
         used = {spec.dimension_of(c).name for c in shown}
         free = [d for d in spec.dimensions if d.name not in used]
         if not free:
@@ -35,8 +37,8 @@ def walk(cube: Cube, steps: int, seed: int = 1, pin_share: float = 0.5) -> list[
         come = r.choice(free)
         if len(shown) >= min(2, len(spec.dimensions) - 1):
             go = shown.pop(r.randrange(len(shown)))
-            if r.random() < pin_share and pool[go]:
-                pins[go] = r.choice(pool[go])
+            if r.random() < pin_share and (one := member(cube, go, seed, step)) is not None:
+                pins[go] = one
         for c in [c for c in pins if spec.dimension_of(c).name == come.name]:
             del pins[c]
         shown.append(r.choice(come.levels))
@@ -44,17 +46,26 @@ def walk(cube: Cube, steps: int, seed: int = 1, pin_share: float = 0.5) -> list[
     return out
 
 
+def view_cells(cube: Cube, views: Sequence[ViewSpec]) -> list[int]:
+    """How many cells each view shows, in one job."""
+    out = None
+    for i, v in enumerate(views):
+        n = resolve(cube, v).agg(F.lit(i).alias("i"), F.count("*").alias("n"))
+        out = n if out is None else out.unionByName(n)
+    return [r.n for r in sorted(out.collect(), key=lambda r: r.i)] if out is not None else []
+
+
 def timed_walk(cube: Cube, steps: int, seed: int = 1, sizes: Sequence[int] | None = None) -> list[dict]:
     """The walk on a simulated clock: a view is looked at for 0 to 2 seconds a cell, and after 1 to 10 moves a query is put."""
-    r, clock, left = random.Random(seed + 1), 0.0, 0
+    r, draws, clock = random.Random(seed + 1), np.random.default_rng(seed + 1), 0.0
     views = walk(cube, steps, seed)
     left = r.randint(1, 10)
     out = []
-    for i, v in enumerate(views):
-        n = sizes[i] if sizes else 1
-        clock += sum(r.uniform(0, 2) for _ in range(min(n, 1000)))
+    for i, (v, n) in enumerate(zip(views, sizes or view_cells(cube, views), strict=True)):
+        for at in range(0, n, 1 << 20):
+            clock += float(draws.uniform(0, 2, min(1 << 20, n - at)).sum())
         left -= 1
-        out.append({"step": i, "view": v, "at": clock, "query": left == 0})
+        out.append({"step": i, "view": v, "n_cells": n, "at": clock, "query": left == 0})
         if left == 0:
             left = r.randint(1, 10)
     return out

@@ -21,7 +21,7 @@ def same_cells(a: ViewSpec, b: ViewSpec) -> bool:
 
 def more_detailed(a: ViewSpec, b: ViewSpec) -> bool:
     """Over the same cells ``a`` splits the sums of ``b`` further."""
-    return same_cells(a, b) and set(b.shown) < set(a.columns) | {c for c, _ in a.pins} and set(b.shown) <= set(a.columns) and len(a.shown) > len(b.shown)
+    return not (a.where or b.where) and same_cells(a, b) and set(b.shown) < set(a.columns) | {c for c, _ in a.pins} and set(b.shown) <= set(a.columns) and len(a.shown) > len(b.shown)
 
 
 def apart(a: ViewSpec, b: ViewSpec) -> bool:

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .operators.cube import Cube
-from .operators.scaling import Model, fit_regions
+from .operators.scaling import Model, fit_factors, fit_regions
 from .operators import regions
 from .sources import sinks
 from .spec import ViewSpec
@@ -47,12 +47,16 @@ class Profile:
         full = fit_regions(store.rows, self.views, tol)
         if not self.weights:
             return full
-        # between nothing but the total and the full fit, on the log scale, then back to the total
-        w = sum(self.weights.values()) / max(1, len(self.weights))
-        mean = full.store.agg((F.sum("actual") / F.sum("n_cells")).alias("_m"), F.sum("actual").alias("_t"))
-        faded = full.store.crossJoin(F.broadcast(mean)).withColumn("expected", F.when(F.col("expected") > 0, F.exp(w * F.ln("expected") + (1 - w) * F.ln("_m"))).otherwise(F.col("expected")))
-        scale = faded.agg((F.max("_t") / F.sum(F.col("expected") * F.col("n_cells"))).alias("_s"))
-        return Model("regions", faded.crossJoin(F.broadcast(scale)).withColumn("expected", F.col("expected") * F.col("_s")).drop("_m", "_t", "_s"), full.residual, full.counters)
+        # each view's own factors count as much as its weight says, then the total is met again
+        fitted, off = fit_factors(store.rows, self.views, tol)
+        order = [ViewSpec(), *(v for v in self.views if v != ViewSpec())]
+        log = F.lit(0.0)
+        for i, v in enumerate(order):
+            w = self.weights.get(v.to_json(), 1.0)
+            log = log + F.col(f"_f{i}") * w if w else log
+        faded = fitted.withColumn("expected", F.col("_base") * F.exp(log))
+        scale = faded.agg((F.sum("actual") / F.sum(F.col("expected") * F.col("n_cells"))).alias("_s"))
+        return Model("regions", faded.crossJoin(F.broadcast(scale)).withColumn("expected", F.col("expected") * F.col("_s")).select(*store.rows.columns), off, full.counters)
 
     def save(self, spark: SparkSession, path: str, model: Model | None = None) -> None:
         """The list of views, and the regions with their expectations; only this cube's and user's partitions are replaced."""

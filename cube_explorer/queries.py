@@ -12,7 +12,7 @@ from .functions.gains import KINDS, gain, register_sql
 from .operators import baselines, drill, metrics, navigate, regions, scaling, topn, workload
 from .operators.cube import Cube, proportions
 from .operators.gain import candidates
-from .operators.views import custom, resolve, resolve_many
+from .operators.views import resolve, resolve_many
 from .plans import relations, rewrite, router, sqltext
 from .sources.tables import cube, read, ten_cells
 from .spec import ViewSpec
@@ -99,11 +99,31 @@ def views_in_one_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return resolve_many(cube(spark, sf_dir, "grocery_like"), [V(), V("segment"), V("segment", "flag")])
 
 
-@query(f"SELECT CAST(len_bucket >= 12 AS BOOLEAN) AS long, CAST(sum(actual) AS BIGINT) AS target, count(*) AS n_cells FROM {c('docs_volume')} WHERE len_bucket >= 12 GROUP BY ALL")
+@query(f"WITH k AS {c('docs_volume')} SELECT len_bucket >= 12 AS long, count(*) AS n_cells, round(sum(actual) * 1.0 / count(*), 4) + 0.0 AS expected FROM k GROUP BY ALL")
 def custom_constraint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A sum of the user's own, fitted beside the total: both sides end at their means."""
     own = cube(spark, sf_dir, "docs_volume")
-    predicate, _, _ = custom(own, "len_bucket >= 12", 1.0)
-    return own.base.where(predicate).groupBy((F.col("len_bucket") >= 12).alias("long")).agg(F.sum("actual").alias("target"), F.count("*").alias("n_cells"))
+    store = scaling.fit_cells(own, [ViewSpec.own("len_bucket >= 12", ("len_bucket",))], 1e-12).store
+    return store.groupBy((F.col("len_bucket") >= 12).alias("long")).agg(F.count("*").alias("n_cells"), _r(F.avg("expected"), 4).alias("expected"))
+
+
+@query(f"WITH k AS {c('docs_volume')}, n AS (SELECT count(*) AS n, CAST(sum(actual) AS DOUBLE) AS t, count(*) FILTER (lang = 'en') AS m FROM k) SELECT lang, round(count(*) * CASE WHEN lang = 'en' THEN 0.5 * max(t) / max(m) ELSE 0.5 * max(t) / (max(n) - max(m)) END, 2) + 0.0 AS expected FROM k, n GROUP BY lang")
+def custom_target(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A target that the user sets: English is held to be half of everything; fitted on regions by the distributed solver."""
+    own = cube(spark, sf_dir, "docs_volume")
+    views = [ViewSpec.own("lang = 'en'", ("lang",), own.total / 2)]
+    store = scaling.fit_regions(regions.of_views(own, views).rows, views, 1e-10, solver="distributed").store
+    return store.groupBy("lang").agg(_r(F.sum(F.col("expected") * F.col("n_cells")), 2).alias("expected"))
+
+
+@query(f"""WITH k AS {c('docs_volume')}, m AS (SELECT *, sum(actual) OVER () * 1.0 / count(*) OVER () AS mean, sum(actual) OVER (PARTITION BY lang) * 1.0 / count(*) OVER (PARTITION BY lang) AS by_lang,
+sum(actual) OVER (PARTITION BY lang, source) * 1.0 / count(*) OVER (PARTITION BY lang, source) AS by_both FROM k), e AS (SELECT *, mean * pow(by_lang / mean, 0.25) * (by_both / by_lang) AS e FROM m)
+SELECT lang, source, round(sum(e) * (SELECT sum(actual) / sum(e) FROM e), 3) + 0.0 AS expected FROM e GROUP BY ALL""")
+def faded_view(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The languages were seen two half lives ago, languages by sources just now: each keeps its own share of its factors."""
+    own = cube(spark, sf_dir, "docs_volume")
+    model = profile.Profile("docs", 1, [V("lang"), V("lang", "source")]).fade({V("lang"): 2.0}, 1.0).model(own, 1e-9)
+    return model.store.groupBy("lang", "source").agg(_r(F.sum(F.col("expected") * F.col("n_cells")), 3).alias("expected"))
 
 
 @query(f"SELECT lang, source, len_bucket, round(actual * 1.0 / (SELECT sum(actual) FROM {c('docs_volume')}), 9) + 0.0 AS share FROM {c('docs_volume')}")
@@ -453,10 +473,10 @@ def generalised_divergence(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rounded(metrics.generalised_divergence(_now(spark, sf_dir)[1]), "divergence", digits=3)
 
 
-@query(f"SELECT round(max(abs(s / e - 1)), 6) + 0.0 AS residual FROM (SELECT sum(actual) * 1.0 AS s, count(*) * (SELECT sum(actual) * 1.0 / count(*) FROM {c('docs_volume')}) AS e FROM {c('docs_volume')} GROUP BY lang)")
+@query(f"SELECT round(max(abs(e - s) / s), 6) + 0.0 AS residual FROM (SELECT sum(actual) * 1.0 AS s, count(*) * (SELECT sum(actual) * 1.0 / count(*) FROM {c('docs_volume')}) AS e FROM {c('docs_volume')} GROUP BY lang)")
 def residual_now(spark: SparkSession, sf_dir: str) -> DataFrame:
     own = cube(spark, sf_dir, "docs_volume")
-    return scaling.ratios(scaling.start(own), V("lang")).agg(_r(F.max(F.abs(F.col("_r") - 1))).alias("residual"))
+    return spark.createDataFrame([(round(scaling.residual(scaling.start(own), [V("lang")]), 6) + 0.0,)], "residual double")
 
 
 @query(f"SELECT round((SELECT count(*) FROM (SELECT DISTINCT brand, priority FROM {c('brand_sales')})) * 1.0 / count(*), 6) + 0.0 AS stored, round((SELECT count(DISTINCT brand) + count(DISTINCT priority) FROM {c('brand_sales')}) * 1.0 / count(*), 6) + 0.0 AS shown FROM {c('brand_sales')}")
@@ -509,7 +529,7 @@ def walk_views_visited(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query()
 def timed_walk(spark: SparkSession, sf_dir: str) -> DataFrame:
     own = cube(spark, sf_dir, "grocery_like")
-    return spark.createDataFrame([(x["step"], x["view"].to_json(), round(x["at"], 3), x["query"]) for x in workload.timed_walk(own, 12, 2)], "step int, view string, at double, query boolean")
+    return spark.createDataFrame([(x["step"], x["view"].to_json(), x["n_cells"], round(x["at"], 3), x["query"]) for x in workload.timed_walk(own, 12, 2)], "step int, view string, n_cells long, at double, query boolean")
 
 
 @query(_CAND + " SELECT grouping, lang, source, len_bucket, CAST(actual AS BIGINT) AS actual FROM g ORDER BY md5('1|' || grouping || '|' || coalesce(lang, '∅') || '|' || coalesce(source, '∅') || '|' || coalesce(CAST(len_bucket AS VARCHAR), '∅')) LIMIT 10")

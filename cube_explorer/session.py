@@ -27,6 +27,7 @@ class Session:
         self.cube, self.tol, self.policy = cube, tol, policy
         self.store = regions.init(cube)
         self.views: list[ViewSpec] = []
+        self.fitted = self.store
         self.model = Model("regions", self.store.rows)
         self.queue: list[tuple[int, ViewSpec]] = []
         self.log: list[dict] = []
@@ -68,9 +69,9 @@ class Session:
         """Cells with their regions' expectations: a join for each stratum, by the levels that it uses."""
         from pyspark.sql import functions as F
 
-        out = None
-        for s in self.store.strata:
-            own = self.model.store.where(F.col("stratum") == s.number).select(*[F.col(c).alias(f"_k_{c}") for c in s.levels], "expected")
+        out, now = None, self.fitted  # strata and rows of one fit, whatever the worker does meanwhile
+        for s in now.strata:
+            own = now.rows.where(F.col("stratum") == s.number).select(*[F.col(c).alias(f"_k_{c}") for c in s.levels], "expected")
             cells = self.cube.base.where(s.holds())
             cond = F.lit(True)
             for c in s.levels:
@@ -106,7 +107,8 @@ class Session:
                     more = bool(self.queue)
                 if not more:
                     fitted = fit_regions(self.store.rows, self.views, self.tol)
-                    self.store = regions.Store(self.store.strata, cut(fitted.store), self.store.levels)
+                    self.store = regions.Store(self.store.strata, fitted.store, self.store.levels)
+                    self.fitted = self.store
                     self.model = Model("regions", self.store.rows, fitted.residual, fitted.counters)
             except Exception as e:  # noqa: BLE001  handed to whoever waits
                 self._error = e

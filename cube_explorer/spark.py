@@ -32,4 +32,15 @@ def cut(df: DataFrame) -> DataFrame:
     """Ends the lineage: a table in the folder that all executors share, so a lost executor loses nothing."""
     path = f"{shared_dir(df.sparkSession)}/cut-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._cut_at = path
+    return out
+
+
+def discard(df: DataFrame) -> None:
+    """Deletes what :func:`cut` wrote for ``df``, once nothing reads it any more."""
+    path = getattr(df, "_cut_at", None)
+    if path:
+        spark = df.sparkSession
+        jpath = spark._jvm.org.apache.hadoop.fs.Path(path)
+        jpath.getFileSystem(spark._jsc.hadoopConfiguration()).delete(jpath, True)

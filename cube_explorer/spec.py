@@ -20,10 +20,16 @@ class Dimension:
 
 @dataclass(frozen=True)
 class ViewSpec:
-    """What a user looks at: sums for each combination of the shown levels, where the pinned levels have the given members."""
+    """What a user looks at: sums for each combination of the shown levels, where the pinned levels have the given members.
+
+    A constraint of the user's own instead says ``where`` (SQL over the levels ``on``) its one sum holds, and may set its ``target``.
+    """
 
     shown: tuple[str, ...] = ()
     pins: tuple[tuple[str, object], ...] = ()
+    where: str = ""
+    on: tuple[str, ...] = ()
+    target: float | None = None
 
     @staticmethod
     def of(*shown: str, **pins: object) -> ViewSpec:
@@ -31,15 +37,22 @@ class ViewSpec:
 
     @property
     def columns(self) -> tuple[str, ...]:
-        return tuple(dict.fromkeys([*self.shown, *(c for c, _ in self.pins)]))
+        return tuple(dict.fromkeys([*self.shown, *(c for c, _ in self.pins), *self.on]))
+
+    @staticmethod
+    def own(where: str, on: tuple[str, ...], target: float | None = None) -> ViewSpec:
+        if target is not None and target < 0:
+            raise ValueError("a target is not negative")
+        return ViewSpec((), (), where, on, target)
 
     def to_json(self) -> str:
-        return json.dumps({"shown": self.shown, "pins": self.pins}, default=str)
+        own = {"where": self.where, "on": self.on, "target": self.target} if self.where else {}
+        return json.dumps({"shown": self.shown, "pins": self.pins, **own}, default=str)
 
     @staticmethod
     def from_json(text: str) -> ViewSpec:
         x = json.loads(text)
-        return ViewSpec(tuple(x["shown"]), tuple((c, m) for c, m in x["pins"]))
+        return ViewSpec(tuple(x["shown"]), tuple((c, m) for c, m in x["pins"]), x.get("where", ""), tuple(x.get("on", ())), x.get("target"))
 
 
 @dataclass(frozen=True)

@@ -27,7 +27,7 @@ def test_session_returns_at_once_and_answers_after_all(docs):
     want = topn.cells(scaling.fit_cells(docs, own.views).store, docs.spec, 5).collect()
     assert [r.gain for r in got] == pytest.approx([r.gain for r in want], rel=1e-4)
     own.submit(V("len_bucket"), sync=True)
-    assert own.model.residual != own.model.residual or own.model.residual < 1e-3
+    assert 0 <= own.model.residual < 1e-3 and own.model.counters.sweeps > 0
     own.close()
 
 
@@ -53,6 +53,32 @@ def test_profile_is_the_same_after_reload(spark, docs, tmp_path):
     assert faded.store.agg(F.sum(F.col("expected") * F.col("n_cells"))).first()[0] == pytest.approx(docs.total, rel=1e-6)
 
 
+def test_a_fresh_view_stays_where_an_old_one_fades(docs):
+    views = [V("lang"), V("source")]
+    faded = profile.Profile("docs", 1, views).fade({V("lang"): 10.0, V("source"): 0.0}, 1.0).model(docs, 1e-9)
+    only = profile.Profile("docs", 1, [V("source")]).model(docs, 1e-9)
+    off = lambda m, c: m.store.groupBy(c).agg((F.abs(F.sum(F.col("expected") * F.col("n_cells")) / F.sum("actual") - 1)).alias("r")).agg(F.max("r")).first()[0]
+    want = {r.source: r.e for r in only.store.groupBy("source").agg(F.sum(F.col("expected") * F.col("n_cells")).alias("e")).collect()}
+    got = {r.source: r.e for r in faded.store.groupBy("source").agg(F.sum(F.col("expected") * F.col("n_cells")).alias("e")).collect()}
+    assert all(got[k] == pytest.approx(want[k], rel=0.2) for k in want) and off(faded, "source") < off(faded, "lang")
+    kept = profile.Profile("docs", 1, views).fade({}, 1.0).model(docs, 1e-9)
+    assert off(kept, "source") < 1e-6 and off(kept, "lang") < 1e-6
+
+
+def test_both_solvers_stop_alike(docs):
+    views = [V("lang"), V("len_bucket"), ViewSpec.own("len_bucket >= 12", ("len_bucket",)), V("source", lang="en")]
+    one, many = (scaling.fit_regions(regions.of_views(docs, views).rows, views, 1e-4, solver=s) for s in ("single_task", "distributed"))
+    assert one.counters.sweeps == many.counters.sweeps and one.counters.applications >= many.counters.applications
+    assert one.residual == pytest.approx(many.residual, rel=1e-3) and one.residual <= 1e-4
+    key = lambda m: {tuple(r[c] for c in m.store.columns if c != "expected"): r.expected for r in m.store.collect()}
+    a, b = key(one), key(many)
+    assert a.keys() == b.keys() and all(a[k] == pytest.approx(b[k], rel=1e-9) for k in a)
+    # sums that can't hold together: the residual says so on either side
+    odd = [V("lang"), ViewSpec.own("lang = 'en'", ("lang",), 1.0)]
+    for solver in ("single_task", "distributed"):
+        assert scaling.fit_regions(regions.of_views(docs, odd).rows, odd, 1e-6, 5, solver=solver).residual > 0.5
+
+
 def test_stream_dwell_equals_batch_dwell(spark, sf):
     q = visits.dwell(visits.source(spark, sf)).writeStream.outputMode("append").format("memory").queryName("dwell_test").trigger(availableNow=True).start()
     q.awaitTermination()
