@@ -41,7 +41,7 @@ def byte_level_bpe(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 STAGES: list[tuple[str, Stage]] = [("toxicity", toxicity), ("minhash_near_dedup", near_duplicates), ("secret_scans", secrets), ("mixing", mix), ("byte_level_bpe", byte_level_bpe)]
 
-#: A fitted classifier stands first, so SQL can't say what run() returns; tests hold each stage against brute force.
+#: A fitted classifier stands first, so SQL can't say what run() returns; tests hold each stage against what its operator says of the stage's own input.
 ORACLE_SQL = None
 
 

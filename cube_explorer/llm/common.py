@@ -5,7 +5,6 @@ from __future__ import annotations
 import ctypes
 import re
 import tempfile
-import time
 import uuid
 from collections.abc import Iterator
 
@@ -80,15 +79,8 @@ def row_slices(batch: pa.RecordBatch, max_bytes: int) -> Iterator[pa.RecordBatch
         yield batch.slice(at, step)
 
 
-_given_back = 0.0
-
-
-def give_back(every: float = 2.0) -> None:
-    """Hands freed memory back to the system, since a worker that's used again would keep it; once in ``every`` seconds at most."""
-    global _given_back
-    if time.monotonic() - _given_back < every:
-        return
-    _given_back = time.monotonic()
+def give_back() -> None:
+    """Hands freed memory back to the system at the end of a group, since a worker that's used again would keep it."""
     pa.default_memory_pool().release_unused()
     trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
     if trim:
