@@ -83,7 +83,7 @@ def update_cache(docs: DataFrame, cache: str, name: str, text_col: str = "text")
     version = tokenizer_version(name)
     known = read_cache(docs.sparkSession, cache, version).select("digest")
     texts = docs.select(normalised(F.col(text_col)).alias("text")).withColumn("digest", digest(F.col("text")))
-    missing = texts.join(known, "digest", "left_anti").groupBy("digest").agg(F.first("text").alias("text"))
+    missing = texts.groupBy("digest").agg(F.first("text").alias("text")).join(known, "digest", "left_anti")
     encode_misses(missing, name, version).write.mode("append").parquet(cache)
     return version
 
