@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Sequence
+from collections.abc import Callable, Iterable, Sequence
 from dataclasses import dataclass, field
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.rewrite import Part
 from ..spark import cut, discard
 from ..spec import ViewSpec
 from .cube import Cube
@@ -58,11 +60,18 @@ def start(cube: Cube, prior: DataFrame | str | tuple[str, str] = "uniform") -> D
     return cells.crossJoin(F.broadcast(filled)).withColumn("expected", F.coalesce("prior", "mean") * F.col("scale")).select(*levels, "actual", "n_cells", "expected")
 
 
-def seen_and_expected(store: DataFrame, view: ViewSpec) -> DataFrame:
-    """Each sum of the view with ``_t``, what was seen or is wanted, and ``_e``, what's expected."""
-    part = store.where(inside(view)) if view.pins or view.where else store
+def _outside(without: Sequence[ViewSpec]) -> Column:
+    out = F.lit(True)
+    for w in without:
+        out = out & ~inside(w)
+    return out
+
+
+def seen_and_expected(store: DataFrame, view: ViewSpec, without: Sequence[ViewSpec] = (), *more: Column) -> DataFrame:
+    """Each sum of the view, of its cells outside ``without``, with ``_t``, what was seen or is wanted, and ``_e``, what's expected."""
+    part = store.where(inside(view) & _outside(without)) if view.pins or view.where or without else store
     seen = F.sum("actual").cast("double") if view.target is None else F.lit(float(view.target))
-    return part.groupBy(*view.shown).agg(seen.alias("_t"), F.sum(F.col("expected") * F.col("n_cells")).alias("_e"))
+    return part.groupBy(*view.shown).agg(seen.alias("_t"), F.sum(F.col("expected") * F.col("n_cells")).alias("_e"), *more)
 
 
 def ratios(store: DataFrame, view: ViewSpec) -> DataFrame:
@@ -88,10 +97,10 @@ def apply_view(store: DataFrame, view: ViewSpec) -> DataFrame:
     return joined.withColumn("expected", F.col("expected") * factor).drop("_r", *names.values())
 
 
-def residual(store: DataFrame, views: Iterable[ViewSpec]) -> float:
+def residual(store: DataFrame, views: Iterable[ViewSpec | Part]) -> float:
     """The largest share of itself (of 1 for a sum of zero) by which a sum of the views is missed, in one job."""
     off = F.abs(F.col("_e") - F.col("_t")) / F.when(F.col("_t") > 0, F.col("_t")).otherwise(1.0)
-    each = [seen_and_expected(store, v).agg(F.max(off).alias("r")) for v in views]
+    each = [seen_and_expected(store, *((v.view, v.without) if isinstance(v, Part) else (v,))).agg(F.max(off).alias("r")) for v in views]
     out = each[0]
     for x in each[1:]:
         out = out.unionByName(x)
@@ -152,29 +161,104 @@ def fit_single_task(store: DataFrame, views: Sequence[ViewSpec], tol: float = 1e
 
     The residual is that of the worst group, sweeps those of the slowest, applications and entries those of all.
     """
-    names = list(store.columns)
     total = ViewSpec()
     order = [total, *(v for v in views if v != total)] if normalise == "constraint" else [*(v for v in views if v != total), total]
-    marks = {v: f"_in{i}" for i, v in enumerate(order) if v.where}
+    return _in_task(store, [Part(v) for v in order], lambda own: own.fit(-1.0 if exact_sweeps else tol, max_sweeps), by)
+
+
+def _in_task(store: DataFrame, order: Sequence[Part], solve: Callable[[System], object], by: Sequence[str] = (), must: Sequence[Part] | None = None) -> Model:
+    """One task a group of ``by``: its rows as a system of the parts' sums, the oldest first. Sums of parts that are not in ``must`` are taken as met."""
+    names = list(store.columns)
+    marks = {p.view: f"_in{i}" for i, p in enumerate(order) if p.view.where}
     marked = store.withColumns({name: inside(v) for v, name in marks.items()}) if marks else store
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         own = System.of_rows(pdf)
-        for v in order:
-            facts = [Fact.of(m, own) for m in members(pdf, v, marks.get(v))]
-            if v.target is not None:
-                for f in facts:
-                    f.target = float(v.target)
+        for p in order:
+            facts = [Fact.of(m, own) for m in members(pdf, p.view, marks.get(p.view), p.without)]
+            for f in facts:
+                f.target = f.target if p.view.target is None else float(p.view.target)
+                f.dirty = must is None or p in must
             own.add(facts)
-        own.fit(-1.0 if exact_sweeps else tol, max_sweeps)
+        solve(own)
         pdf["expected"] = own.expected
-        counts = {"_off": own.residual(), "_sweeps": own.counters.sweeps, "_applied": own.counters.applications, "_entries": own.counters.entries}
+        counts = {"_off": own.residual(), "_sweeps": own.counters.sweeps, "_applied": own.counters.applications, "_entries": own.counters.entries, "_skipped": own.counters.skipped}
         return pdf[names].assign(**{c: [v] + [0] * (len(pdf) - 1) for c, v in counts.items()})
 
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in store.schema), "_off double, _sweeps long, _applied long, _entries long"])
+    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in store.schema), "_off double, _sweeps long, _applied long, _entries long, _skipped long"])
     done = cut(marked.groupBy(*by).applyInPandas(run, schema))
-    told = done.agg(F.max("_off").alias("off"), F.max("_sweeps").alias("s"), F.sum("_applied").alias("a"), F.sum("_entries").alias("e")).first()
-    return Model("regions", done.select(*names), told.off or 0.0, Counters(told.s or 0, told.a or 0, told.e or 0))
+    told = done.agg(F.max("_off").alias("off"), F.max("_sweeps").alias("s"), F.sum("_applied").alias("a"), F.sum("_entries").alias("e"), F.sum("_skipped").alias("k")).first()
+    return Model("regions", done.select(*names), told.off or 0.0, Counters(told.s or 0, told.a or 0, told.e or 0, told.k or 0))
+
+
+def fit_pruned(store: DataFrame, order: Sequence[Part], must: Sequence[Part] | None = None, tol: float = 1e-6, eps: float | None = None, max_sweeps: int = MAX_SWEEPS, solver: str = "auto", cells_in_task: int = 2_000_000) -> Model:
+    """The fit of rewritten views (:func:`rewrite.parts`): new and changed ones first, then only sums whose estimated change is worth it.
+
+    A sum is due if it is one of ``must`` (None: of all) and hasn't been applied yet, or if the changes that others made to its cells
+    since it was last applied come to more than ``eps`` a cell in the mean (``tol`` of a mean cell). A running sum of changes in each
+    region, ``_moved``, holds them, and a column a part what it was at the last application, so no pairs of sums are formed. Parts without a due sum cost one
+    aggregate and are neither joined nor written. What pruning leaves off by more than ``tol`` is finished by plain sweeps.
+    The store may hold the expectations of an earlier fit of the parts that aren't in ``must``.
+    """
+    must = tuple(order) if must is None else tuple(must)
+    if solver == "auto":
+        solver = "single_task" if store.count() * len(order) <= cells_in_task else "distributed"
+    if solver == "single_task":
+        n_must = [p for p in order if p in must]
+        first = [p for p in order if p not in must]
+
+        def solve(own: System) -> None:
+            step = eps if eps is not None else tol * float(own.n @ own.expected) / max(1.0, float(own.n.sum()))
+            own.fit_pruned(sum(f.dirty for f in own.facts), tol, step, max_sweeps)
+            if own.residual() > tol and own.counters.sweeps < max_sweeps:
+                own.fit(tol, max_sweeps - own.counters.sweeps)
+
+        return _in_task(store, [*first, *n_must], solve, must=must)
+    names, counters = store.columns, Counters()
+    if eps is None:
+        eps = tol * (store.agg(F.sum(F.col("expected") * F.col("n_cells")) / F.sum("n_cells")).first()[0] or 0.0)
+    seen = {p: f"_s{i}" for i, p in enumerate(order)}
+    store = store.withColumns({"_moved": F.lit(0.0)} | {c: F.lit(0.0) for c in seen.values()})
+    newest, known = [p for p in reversed(order) if p in must], [p for p in order if p not in must]
+    waiting, off, stuck = set(must), float("inf"), False
+    while counters.sweeps < max_sweeps and off > tol:
+        applied = 0
+        for p in [*newest, *known] if counters.sweeps == 0 else [*known, *newest]:
+            store, n = _apply_due(store, p, seen[p], -1.0 if p in waiting or stuck else eps, counters)
+            waiting.discard(p)
+            applied += n
+        counters.sweeps += 1
+        off, stuck = residual(store, order), stuck or not applied
+    return Model("regions", store.select(*names), off, counters)
+
+
+def _apply_due(store: DataFrame, part: Part, seen: str, eps: float, counters: Counters) -> tuple[DataFrame, int]:
+    """Rescales those sums of a part whose estimate exceeds ``eps`` (below 0: all) and says how many."""
+    shown = part.view.shown
+    weighted = (F.sum(F.col("_moved") * F.col("n_cells")) / F.sum("n_cells")).alias("_m")
+    sums = seen_and_expected(store, part.view, part.without, weighted, F.max(seen).alias("_at"), F.max("expected").alias("_x"), F.count("*").alias("_n")).where("_n > 0")
+    ratio = F.when(F.col("_e") > 0, F.col("_t") / F.col("_e")).otherwise(1.0)
+    due = F.lit(True) if eps < 0 else F.col("_m") - F.col("_at") > eps
+    sums = cut(sums.select(*[F.col(c).alias(f"_k_{c}") for c in shown], ratio.alias("_r"), (F.col("_x") * F.abs(ratio - 1)).alias("_d"), "_m", "_n", due.alias("_due")))
+    told = sums.agg(F.count_if("_due").alias("due"), F.count("*").alias("all"), F.sum(F.when(F.col("_due"), F.col("_n"))).alias("n")).first()
+    counters.skipped += told["all"] - told.due
+    if not told.due:
+        discard(sums)
+        return store, 0
+    counters.applications += told.due
+    counters.entries += told.n
+    r = sums.where("_due").drop("_due", "_n")
+    joined = store.join(r, _null_safe(store, r, shown), "left") if shown else store.crossJoin(F.broadcast(r))
+    on = inside(part.view) & _outside(part.without) & F.col("_r").isNotNull()
+    out = joined.withColumns({
+        "expected": F.when(on, F.col("expected") * F.col("_r")).otherwise(F.col("expected")),
+        "_moved": F.when(on, F.col("_moved") + F.col("_d")).otherwise(F.col("_moved")),
+        seen: F.when(on, F.col("_m") + F.col("_d")).otherwise(F.col(seen)),
+    }).select(*store.columns)
+    last, out = store, cut(out)
+    discard(last)
+    discard(sums)
+    return out, told.due
 
 
 def fit_cells(cube: Cube, views: Sequence[ViewSpec], tol: float = 1e-6, cells_in_task: int = 2_000_000) -> Model:
@@ -185,13 +269,21 @@ def fit_cells(cube: Cube, views: Sequence[ViewSpec], tol: float = 1e-6, cells_in
     return fit_detailed(cube, views, tol)
 
 
-def members(pdf: pd.DataFrame, view: ViewSpec, mark: str | None = None) -> list:
-    """Row numbers of each sum of a view, over rows that hold its levels; ``mark`` is a column that says which rows its ``where`` holds for."""
-    import numpy as np
-
-    on = pdf[mark].to_numpy(bool) if mark else np.ones(len(pdf), bool)
+def pinned(pdf: pd.DataFrame, view: ViewSpec) -> np.ndarray:
+    """Which rows lie in the view's pinned part."""
+    on = np.ones(len(pdf), bool)
     for level, member in view.pins:
-        on &= (pdf[level].isna() if member is None else pdf[level] == member).to_numpy()
+        on &= (pdf[level].isna() if member is None else pdf[level] == member).to_numpy(bool, na_value=False)
+    return on
+
+
+def members(pdf: pd.DataFrame, view: ViewSpec, mark: str | None = None, without: Sequence[ViewSpec] = ()) -> list:
+    """Row numbers of each sum of a view, over rows that hold its levels; ``mark`` is a column that says which rows its ``where`` holds for."""
+    on = pinned(pdf, view)
+    if mark:
+        on &= pdf[mark].to_numpy(bool)
+    for w in without:
+        on &= ~pinned(pdf, w)
     rows = np.flatnonzero(on)
     if not view.shown:
         return [rows] if len(rows) else []

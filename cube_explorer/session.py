@@ -10,8 +10,9 @@ from pyspark.sql import DataFrame
 
 from .operators import regions, topn
 from .operators.cube import Cube
-from .operators.scaling import Model, apply_view, fit_regions
+from .operators.scaling import Model, apply_view, fit_pruned, fit_regions
 from .plans.relations import redundant
+from .plans.rewrite import parts, take
 from .spark import cut
 from .spec import ViewSpec
 
@@ -19,14 +20,16 @@ from .spec import ViewSpec
 class Session:
     """One user's exploration of one cube. ``submit`` returns at once; a thread of its own takes views from the queue.
 
-    While views wait, each is applied once; the full fit runs when the queue is empty. Views that a later one in
+    While views wait, each is applied once; the full fit runs when the queue is empty: of the parts that rewriting leaves, new and changed ones
+    first, others where it's worth it (``optimise=False``: of all views, in full sweeps). Views that a later one in
     the queue makes redundant are dropped. ``query`` waits for all earlier submissions.
     """
 
-    def __init__(self, cube: Cube, tol: float = 1e-6, policy: str = "apply_then_fit") -> None:
-        self.cube, self.tol, self.policy = cube, tol, policy
+    def __init__(self, cube: Cube, tol: float = 1e-6, policy: str = "apply_then_fit", optimise: bool = True) -> None:
+        self.cube, self.tol, self.policy, self.optimise = cube, tol, policy, optimise
         self.store = regions.init(cube)
         self.views: list[ViewSpec] = []
+        self.parts = self._met = parts([])
         self.fitted = self.store
         self.model = Model("regions", self.store.rows)
         self.queue: list[tuple[int, ViewSpec]] = []
@@ -101,12 +104,17 @@ class Session:
                         continue
                     self.store = regions.refine(self.cube, self.store, view)
                     self.views.append(view)
+                    self.parts = take(self.parts, view)
                     rows = apply_view(self.store.rows, view) if self.policy == "apply_then_fit" else self.store.rows
                     self.store = regions.Store(self.store.strata, cut(rows), self.store.levels)
                 with self._ready:
                     more = bool(self.queue)
                 if not more:
-                    fitted = fit_regions(self.store.rows, self.views, self.tol)
+                    if self.optimise:
+                        fitted = fit_pruned(self.store.rows, self.parts, [p for p in self.parts if p not in self._met], self.tol)
+                        self._met = self.parts
+                    else:
+                        fitted = fit_regions(self.store.rows, self.views, self.tol)
                     self.store = regions.Store(self.store.strata, fitted.store, self.store.levels)
                     self.fitted = self.store
                     self.model = Model("regions", self.store.rows, fitted.residual, fitted.counters)

@@ -218,8 +218,37 @@ def test_relations_and_queue():
     assert relations.redundant([a, ab]) == [ab] and relations.redundant([ab, a]) == [ab, a]
     assert relations.more_detailed(pinned, V(A=1)) and relations.subsumes(V(A=1), V("B", A=1, C=2))
     assert relations.apart(V(A=1), V(A=2)) and not relations.apart(V(A=1), V(B=2))
-    kept, gone = rewrite.spec_rewrite([V(A=1), V(A=1, C=2)], V("B", A=1, C=2))
-    assert gone == [V(A=1, C=2)] and kept[0][1]
+    now = rewrite.parts([V(A=1), V(A=1, C=2), V("B", A=1, C=2)])
+    assert now == (rewrite.Part(V(), (V(A=1),)), rewrite.Part(V(A=1), (V(A=1, C=2),)), rewrite.Part(V("B", A=1, C=2)))
+    assert rewrite.take(now, V(A=1, C=2)) == now  # known in more detail
+    assert rewrite.parts([V("B", A=1, C=2), V("B", A=1)])[-1] == rewrite.Part(V("B", A=1), (V(A=1, C=2),))
+    assert rewrite.parts([V("B", A=1), V("C")]) == (rewrite.Part(V("B", A=1)), rewrite.Part(V("C")))  # a partial overlap stays
+    two = rewrite.parts([V(A=1), V(C=2)])
+    assert two[0] == rewrite.Part(V(), (V(A=1),)) and two[1:] == (rewrite.Part(V(A=1)), rewrite.Part(V(C=2)))  # what both hold isn't known
+
+
+WALKS = ([V("lang"), V("source", lang="en"), V("len_bucket"), V("len_bucket", lang="en")], [V("source", lang="en"), V("len_bucket", lang="en", source="src1"), V(), V("lang", "source")], [V(lang="en"), V(source="src1"), V("len_bucket", lang="en", source="src1")])
+
+
+@pytest.mark.parametrize(("views", "solver"), [*((w, "single_task") for w in WALKS), (WALKS[2], "distributed")])
+def test_rewritten_and_pruned_is_the_same_model(docs, views, solver):
+    rows = regions.of_views(docs, views).rows
+    plain = scaling.fit_regions(rows, views, 1e-8, solver="single_task")
+    own = scaling.fit_pruned(rows, rewrite.parts(views), None, 1e-8, solver=solver, max_sweeps=80)
+    assert own.residual <= 1e-8 and own.counters.sweeps > 0
+    keys = [c for c in rows.columns if c in docs.spec.levels or c in ("stratum", "n_cells", "actual")]
+    values = lambda m: [(r.expected) for r in m.store.orderBy(*keys).collect()]
+    assert values(own) == pytest.approx(values(plain), rel=1e-6, abs=1e-6)
+
+
+def test_parts_apart_need_one_application_each(docs):
+    views = [V("lang"), V("source", lang="en")]
+    rows = regions.of_views(docs, views).rows
+    for solver in ("single_task", "distributed"):
+        own = scaling.fit_pruned(rows, rewrite.parts(views), solver=solver)
+        assert own.counters.sweeps == 1 and own.counters.applications == own.counters.entries == rows.count()
+    later = scaling.fit_pruned(own.store, rewrite.parts(views), [], solver="distributed")
+    assert later.counters.applications == 0 and later.residual <= 1e-6
 
 
 def test_router_takes_the_smallest_cover(docs):
