@@ -87,7 +87,6 @@ class System:
         owner = np.full(len(self.n), -1)
         for i, f in enumerate(new):
             owner[f.rows] = i
-        whole = int((owner >= 0).sum())
         size, target = np.array([len(f.rows) for f in new]), np.array([f.target for f in new])
         flat, which = _flat(self.facts)
         own = owner[flat]
@@ -128,6 +127,20 @@ class System:
         self.counters.dropped += len(new) - len(out)
         return out
 
+    def refine(self, parent: np.ndarray, n: np.ndarray, actual: np.ndarray) -> None:
+        """Rows become finer: row ``i`` was part of row ``parent[i]``, whose expectation it keeps. Known facts hold the same cells."""
+        self.expected, self.n, self.actual = self.expected[parent], n, actual
+        children, counts = np.argsort(parent, kind="stable"), np.bincount(parent)
+        begin = np.cumsum(counts) - counts
+        facts = [*self.facts, *self.originals]
+        flat, which = _flat(facts)
+        more = counts[flat]
+        ends = np.cumsum(more)
+        rows = children[np.arange(more.sum()) - np.repeat(ends - more - begin[flat], more)]
+        at = np.searchsorted(np.repeat(which, more), np.arange(1, len(facts)))
+        for f, own in zip(facts, np.split(rows, at), strict=False):
+            f.rows = own
+
     def apply(self, f: Fact) -> float:
         """Rescales the fact's regions to its target; returns the largest change of a cell."""
         rows = f.rows

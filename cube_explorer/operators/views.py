@@ -26,6 +26,14 @@ def resolve(cube: Cube, view: ViewSpec) -> DataFrame:
     return part.groupBy(*view.shown).agg(F.sum("actual").alias("target"), F.count("*").alias("n_cells"))
 
 
+def resolve_part(cube: Cube, view: ViewSpec, without: Sequence[ViewSpec]) -> DataFrame:
+    """What :func:`resolve` gives, of the cells outside the pinned parts ``without``; a sum without such cells has no row."""
+    part = cube.base
+    for w in without:
+        part = part.where(~inside(w))
+    return resolve(Cube(cube.spec, part, cube.version), view)
+
+
 def resolve_many(cube: Cube, views: Sequence[ViewSpec]) -> DataFrame:
     """All sums of views that pin nothing, from one scan by grouping sets: ``view_id``, their levels (null: summed over), ``target``, ``n_cells``."""
     if any(v.pins for v in views):

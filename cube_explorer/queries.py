@@ -12,7 +12,7 @@ from .functions.gains import KINDS, gain, register_sql
 from .operators import baselines, drill, metrics, navigate, regions, scaling, topn, workload
 from .operators.cube import Cube, proportions
 from .operators.gain import candidates
-from .operators.views import resolve, resolve_many
+from .operators.views import resolve, resolve_many, resolve_part
 from .plans import relations, rewrite, router, sqltext
 from .sources.tables import cube, read, ten_cells
 from .spec import ViewSpec
@@ -220,6 +220,40 @@ def fit_single_task_k5(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _k5(scaling.fit_regions(regions.of_views(own, K5).rows, K5, sweeps=5, solver="single_task").store)
 
 
+_NESTED = [V("lang"), V("source", lang="en"), V("len_bucket", lang="en", source="src1")]
+_NESTED_KEYS = "lang, CASE WHEN lang = 'en' THEN source END, CASE WHEN lang = 'en' AND source = 'src1' THEN len_bucket END"
+
+
+def _nested(spark: SparkSession, sf_dir: str, solver: str) -> DataFrame:
+    own = cube(spark, sf_dir, "docs_volume")
+    model = scaling.fit_pruned(scaling.start(own), rewrite.parts(_NESTED), solver=solver)
+    return _k5(model.store)
+
+
+_NESTED_SQL = f"SELECT lang, source, len_bucket, round(avg(actual) OVER (PARTITION BY {_NESTED_KEYS}), 4) + 0.0 AS expected FROM {c('docs_volume')}"
+
+
+@query(_NESTED_SQL)
+def fit_pruned_nested(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _nested(spark, sf_dir, "distributed")
+
+
+@query(_NESTED_SQL)
+def fit_pruned_nested_in_task(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _nested(spark, sf_dir, "single_task")
+
+
+@query(f"""WITH k AS {c('docs_volume')} SELECT 0 AS part, lang AS member, CAST(sum(actual) AS BIGINT) AS target, count(*) AS n_cells FROM k WHERE lang IS DISTINCT FROM 'en' GROUP BY lang
+ UNION ALL SELECT 1, source, CAST(sum(actual) AS BIGINT), count(*) FROM k WHERE lang = 'en' AND source IS DISTINCT FROM 'src1' GROUP BY source
+ UNION ALL SELECT 2, CAST(len_bucket AS VARCHAR), CAST(sum(actual) AS BIGINT), count(*) FROM k WHERE lang = 'en' AND source = 'src1' GROUP BY len_bucket""")
+def rewritten_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    own, out = cube(spark, sf_dir, "docs_volume"), None
+    for i, p in enumerate(rewrite.parts(_NESTED)):
+        sums = resolve_part(own, p.view, p.without).select(F.lit(i).alias("part"), F.col(p.view.shown[0]).cast("string").alias("member"), "target", "n_cells")
+        out = sums if out is None else out.unionByName(sums)
+    return out
+
+
 @query(_K5_SQL)
 def fit_factored_k5(spark: SparkSession, sf_dir: str) -> DataFrame:
     own = cube(spark, sf_dir, "docs_volume")
@@ -501,23 +535,51 @@ def error_curve_guided(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _curve(spark, sf_dir, "docs_volume", "guided")
 
 
+@query()
+def error_curve_walk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _curve(spark, sf_dir, "docs_volume", "walk")
+
+
 @query()
 def error_curve_random(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _curve(spark, sf_dir, "docs_volume", "random")
 
 
-def _propagation(method: str) -> None:
+def _steps(spark: SparkSession, rows: list[baselines.Outcome]) -> DataFrame:
+    return spark.createDataFrame([(o.method, o.step, o.n_constraints, o.entries_stored, o.sweeps, o.applications, o.entries, o.skipped, float(o.residual)) for o in rows], "method string, step int, n_constraints int, entries_stored int, sweeps int, applications int, entries long, skipped int, residual double")
+
+
+def _propagation(method: str, name: str = "brand_sales") -> None:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        own = cube(spark, sf_dir, "brand_sales")
-        rows = baselines.propagate(own, workload.walk(own, 8, seed=1), method)
-        return spark.createDataFrame([(o.method, o.step, o.n_constraints, o.entries_stored, o.sweeps, o.applications, o.entries, o.skipped, float(o.residual)) for o in rows], "method string, step int, n_constraints int, entries_stored int, sweeps int, applications int, entries long, skipped int, residual double")
+        own = cube(spark, sf_dir, name)
+        return _steps(spark, baselines.propagate(own, workload.walk(own, 8, seed=1), method))
 
-    run.__name__ = f"propagation_{method}"
+    run.__name__ = f"propagation_{method}" + ("" if name == "brand_sales" else f"_{name}")
     query()(run)
 
 
 for _method in baselines.METHODS:
     _propagation(_method)
+for _method, _name in (("regions", "grocery_like"), ("ordered", "grocery_like"), ("regions", "orders_mix"), ("ordered", "orders_mix")):
+    _propagation(_method, _name)
+
+
+@query()
+def propagation_engine_ordered(spark: SparkSession, sf_dir: str) -> DataFrame:
+    own = cube(spark, sf_dir, "docs_volume")
+    return _steps(spark, baselines.through_engine(own, workload.walk(own, 4, seed=1)))
+
+
+@query()
+def propagation_engine_regions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    own = cube(spark, sf_dir, "docs_volume")
+    return _steps(spark, baselines.through_engine(own, workload.walk(own, 4, seed=1), ordered=False))
+
+
+@query()
+def answers_by_constraints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = baselines.answer_times(cube(spark, sf_dir, "docs_volume"), 6)
+    return spark.createDataFrame([(x["cube"], x["step"], x["n_constraints"], x["answers"]) for x in rows], "cube string, step int, n_constraints long, answers int")
 
 
 @query()
