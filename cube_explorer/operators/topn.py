@@ -21,8 +21,8 @@ from .views import inside
 
 
 def _order(levels: Sequence[str]) -> list:
-    """Largest gain first; ties by grouping and members, so that an answer is always the same."""
-    return [F.desc("gain"), F.asc("grouping"), *[F.asc_nulls_first(c) for c in levels]]
+    """Largest gain first; ties (of sums over the same cells, whatever the order of their additions) by grouping and members, so that an answer is always the same."""
+    return [F.desc(F.round("gain", 6)), F.asc("grouping"), *[F.asc_nulls_first(c) for c in levels]]
 
 
 def best(store: DataFrame, spec: CubeSpec, n: int = 1, kind: str = "two_sided", most: int | None = None, seen: Sequence[ViewSpec] = ()) -> DataFrame:

@@ -394,7 +394,21 @@ def best_one(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topn.best(scaling.start(own), own.spec).select("grouping", "lang", "source", "len_bucket", _r("gain", 3).alias("gain"))
 
 
-@query()
+def _sequential_sql(name: str, levels: tuple[str, ...], texts: tuple[str, ...], n: int) -> str:
+    """The best sum of all level combinations, its cells rescaled, and so on: one block a step."""
+    keys, steps, answers = ", ".join(levels), [], []
+    names = ", ".join(f"CASE WHEN g >> {len(levels) - 1 - j} & 1 = 0 THEN '{x}' END" for j, x in enumerate(levels))
+    for i in range(n):
+        same = " AND ".join(f"(b.g >> {len(levels) - 1 - j} & 1 = 1 OR b.{x} IS NOT DISTINCT FROM s.{x})" for j, x in enumerate(levels))
+        steps.append(f"c{i} AS (SELECT {keys}, grouping({keys}) AS g, sum(actual) AS a, sum(e) AS e FROM s{i} GROUP BY CUBE ({keys}))")
+        steps.append(f"b{i} AS (SELECT * FROM c{i} ORDER BY round(CASE WHEN a > 0 THEN a * ln(a / e) ELSE 0 END - a + e, 6) DESC, concat_ws('*', {names}), {keys} LIMIT 1)")
+        steps.append(f"s{i + 1} AS (SELECT s.* EXCLUDE (e), s.e * CASE WHEN {same} THEN b.a / b.e ELSE 1 END AS e FROM s{i} s, b{i} b)")
+        pins = ", ".join(f"""CASE WHEN g >> {len(levels) - 1 - levels.index(x)} & 1 = 0 THEN '["{x}", ' || """ + (f"'\"' || {x} || '\"'" if x in texts else f"CAST({x} AS VARCHAR)") + " || ']' END" for x in sorted(levels))
+        answers.append(f"""SELECT {i} AS step, '{{"shown": [], "pins": [' || concat_ws(', ', {pins}) || ']}}' AS view FROM b{i}""")
+    return f"WITH k AS {c(name)}, s0 AS (SELECT {keys}, actual, sum(actual) OVER () * 1.0 / count(*) OVER () AS e FROM k), {', '.join(steps)} " + " UNION ALL ".join(answers)
+
+
+@query(_sequential_sql("chat_volume", ("role", "turn", "len_bucket"), ("role",), 3))
 def best_sequential_3(spark: SparkSession, sf_dir: str) -> DataFrame:
     own = cube(spark, sf_dir, "chat_volume")
     rows = [(i, v.to_json()) for i, v in enumerate(topn.sequential(own, [], 3, refit="one_step"))]

@@ -1,3 +1,5 @@
+import json
+
 import pytest
 from oracle import compare, views
 
@@ -20,7 +22,44 @@ def test_against_sql(spark, sf, con, name):
     compare(QUERIES[name](spark, sf), con, ORACLES[name])
 
 
+def falls(rows):
+    return rows[-1].square_error < rows[0].square_error and all(a.n_constraints < b.n_constraints for a, b in zip(rows, rows[1:]))
+
+
+def met(tol):
+    return lambda rows: len(rows) >= 5 and all(r.residual <= tol for r in rows) and all(a.entries_stored <= b.entries_stored for a, b in zip(rows, rows[1:]))
+
+
+def taught(n):
+    return lambda rows: 0 < len(rows) <= n and all(r.gain > 0 for r in rows) and [r.gain for r in rows] == sorted((r.gain for r in rows), reverse=True)
+
+
+#: What the answers of queries without SQL must look like; their methods are held against brute force in test_model.py.
+CHECKS = {
+    **{f"error_curve_{m}": falls for m in ("guided", "random", "walk")},
+    **{f"propagation_{m}": met(1e-6) for m in ("detailed", "regions", "rewrite", "engine_regions", "engine_ordered", "regions_grocery_like", "regions_orders_mix")},
+    **{f"propagation_{m}": met(1e-3) for m in ("prune", "ordered", "ordered_grocery_like", "ordered_orders_mix")},
+    "answers_by_constraints": lambda rows: all(r.answers == 10 for r in rows) and rows[0].n_constraints < rows[-1].n_constraints,
+    "one_pass_top5": taught(5),
+    "one_pass_given_view": taught(10),
+    "one_pass_best_order": taught(5),
+    "planted_found": lambda rows: (rows[0].r_name, rows[0].segment, rows[0].flag) == ("ASIA", "BUILDING", None),
+    "autopilot_steps": lambda rows: [r.step for r in rows] == [0, 1, 2] and 0 < rows[0].captured <= rows[1].captured <= rows[2].captured <= 1,
+    "summarise_dim": lambda rows: len(rows) <= 9 and all(r.gain >= 0 for r in rows),
+    "walk_views_visited": lambda rows: len(rows) == 13 and all(len(json.loads(r.view)["shown"]) <= 2 for r in rows),
+    "timed_walk": lambda rows: all(a.at < b.at <= a.at + 2 * b.n_cells for a, b in zip(rows, rows[1:])),
+    "table_function_walk": lambda rows: len(rows) == 18 and all(1 <= len(r.shown.split("*")) <= 2 and r.gone not in r.shown.split("*") for r in rows),
+    "best_in_order_vs_sequential": lambda rows: {r.measure for r in rows} == {"of_all_to_learn", "of_sequential", "precision"} and all(0 <= r.value for r in rows),
+}
+
+
 @pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLES)))
-def test_runs(spark, sf, name):
-    df = QUERIES[name](spark, sf)
-    assert df.columns and df.count() >= 0
+def test_without_sql(spark, sf, name):
+    rows = QUERIES[name](spark, sf).collect()
+    assert CHECKS[name](sorted(rows, key=lambda r: r["step"]) if rows and "step" in rows[0] and "seed" not in rows[0] else rows)
+
+
+def test_guided_learns_faster_than_walks_and_random_sums(spark, sf):
+    at = {m: {r.n_constraints: r.square_error for r in QUERIES[f"error_curve_{m}"](spark, sf).collect()} for m in ("guided", "random", "walk")}
+    assert at["guided"][26] < at["random"][26]
+    assert all(at["guided"][n] < e for n, e in at["walk"].items() if 1 < n <= 26)
