@@ -20,17 +20,14 @@ SAMPLE = 12_000
 LISTS, PARTS, CODES = 32, 16, 64
 #: Rows of a list that one task searches at once; longer lists are split.
 BLOCK = 1024
-#: Rows of a block that are scored exactly for each query.
-RERANK = 160
-#: Recall against brute force on the sample that decides how many lists a query probes.
-RECALL = 0.97
+#: What rounding may move a score by, as a share of the product of the norms.
+SLACK = 1e-9
 
 
 @dataclass(frozen=True)
 class Index:
     centroids: np.ndarray  # lists x dim
     codebooks: np.ndarray  # parts x codes x width
-    probes: int
 
     def assign(self, x: np.ndarray) -> np.ndarray:
         return np.argmin((self.centroids**2).sum(1)[None, :] - 2 * x @ self.centroids.T, axis=1)
@@ -49,8 +46,12 @@ class Index:
         split = _padded(queries, parts * width).reshape(len(queries), parts, width)
         return np.einsum("qmw,mcw->qmc", split, self.codebooks)
 
-    def nearest_lists(self, queries: np.ndarray) -> np.ndarray:
-        return np.argsort(-(queries @ self.centroids.T), axis=1, kind="stable")[:, : self.probes]
+    def decode(self, codes: np.ndarray, dim: int) -> np.ndarray:
+        return np.concatenate([book[codes[:, m]] for m, book in enumerate(self.codebooks)], axis=1)[:, :dim]
+
+    def bounds(self, queries: np.ndarray, radii: np.ndarray) -> np.ndarray:
+        """What a row of each list can score at most: the centroid's score, and a residual of the list's radius along the query."""
+        return queries @ self.centroids.T + np.linalg.norm(queries, axis=1)[:, None] * radii
 
 
 def _padded(x: np.ndarray, width: int) -> np.ndarray:
@@ -76,44 +77,29 @@ def kmeans(x: np.ndarray, k: int, rounds: int = 12, seed: int = 3) -> np.ndarray
     return centres
 
 
-def fit(sample: np.ndarray, lists: int = LISTS, parts: int = PARTS, codes: int = CODES, k: int = 20, recall: float = RECALL) -> Index:
-    """Centroids, codebooks of the residuals, and the fewest probes that reach ``recall`` on the sample.
-
-    The sample is sparser than the table, so that its k nearest lie farther from a query and spread over more lists than the
-    table's do: the probes it asks for are on the safe side.
-    """
+def fit(sample: np.ndarray, lists: int = LISTS, parts: int = PARTS, codes: int = CODES, k: int = 20) -> Index:
+    """Centroids, and codebooks of the residuals. Both steer work only: what a query skips follows from bounds that hold for every row."""
     centroids = kmeans(sample, min(lists, max(1, len(sample) // (4 * k))))
     width = -(-sample.shape[1] // parts)
-    index = Index(centroids, np.zeros((parts, 1, width)), len(centroids))
-    own = index.assign(sample)
+    own = Index(centroids, np.zeros((parts, 1, width))).assign(sample)
     residual = _padded(sample - centroids[own], parts * width).reshape(len(sample), parts, width)
     books = [kmeans(residual[:, m], min(codes, len(sample)), 8, seed=m) for m in range(parts)]
     most = max(map(len, books))
-    books = np.stack([np.concatenate([b, np.repeat(b[-1:], most - len(b), 0)]) for b in books])
-    asks = np.random.default_rng(5).permutation(len(sample))[:300]
-    scores = sample[asks] @ sample.T
-    scores[np.arange(len(asks)), asks] = -np.inf
-    k = min(k, len(sample) - 1)
-    probes = len(centroids)
-    if k > 0:
-        best = np.argpartition(-scores, k - 1, axis=1)[:, :k]
-        place = np.argsort(np.argsort(-(sample[asks] @ centroids.T), axis=1, kind="stable"), axis=1)
-        at = np.sort(place[np.arange(len(asks))[:, None], own[best]].ravel())
-        probes = int(at[min(len(at) - 1, int(np.ceil(recall * len(at))) - 1)]) + 1
-    return Index(centroids, books, probes)
+    return Index(centroids, np.stack([np.concatenate([b, np.repeat(b[-1:], most - len(b), 0)]) for b in books]))
 
 
 def _vectors(column: pd.Series) -> np.ndarray:
     return np.stack(column.to_numpy()).astype(np.float64) if len(column) else np.zeros((0, 1))
 
 
-def search(vectors: DataFrame, queries: DataFrame, k: int = 20, sample: int = SAMPLE, lists: int = LISTS, parts: int = PARTS, codes: int = CODES, block: int = BLOCK, rerank: int = RERANK, recall: float = RECALL) -> DataFrame:
+def search(vectors: DataFrame, queries: DataFrame, k: int = 20, sample: int = SAMPLE, lists: int = LISTS, parts: int = PARTS, codes: int = CODES, block: int = BLOCK) -> DataFrame:
     """``query_id, rank, vec_id, score`` of the ``k`` rows nearest to each query by inner product, from ``(vec_id, embedding)`` tables.
 
     Every valid row is indexed under its nearest centroid; lists longer than ``block`` are split by a hash of the id, so a hot
-    list is many tasks. Each (list part, query that probes it) is scored by tables on the codes of the residuals;
-    the best ``rerank`` are scored exactly, and the best ``k`` of these go on. Ties go to the smaller id, also inside the codes'
-    order. A part returns only scores that may be among the k best, by the k-th score in the sample. A row is never its own neighbour. Vectors that are null, zero, of another length than most, or hold null or
+    list is many tasks. The k-th best of the sample is a floor that the k best of the table can't be under. A query probes every list
+    in which a row may reach it, by the list's largest residual; each (list part, query that probes it) is scored by tables on the codes of the residuals, and every row that may
+    be among the k best, by what its own code leaves out, is scored exactly. So no neighbour is lost, whatever the rows look like; how much
+    is skipped depends on how far they cluster. Ties go to the smaller id. A row is never its own neighbour. Vectors that are null, zero, of another length than most, or hold null or
     non-finite components take no part, nor do rows without an id. Rows that share an id count once, with the smallest of their vectors in order of
     components. Other columns are ignored. No valid rows: an empty result.
     """
@@ -128,28 +114,38 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 20, sample: int = SA
     rows, asks = (x.where(F.size("embedding") == usual.d) for x in (rows, asks))
     picked = rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample).select("embedding").collect()
     seen = np.array([r.embedding for r in picked], np.float64)
-    index = fit(seen, max(lists, math.isqrt(rows.count())), parts, codes, k, recall)
-    shared = spark.sparkContext.broadcast((index, seen, index.assign(seen)))  # the sample's bound is this one's
-
-    @F.pandas_udf("int")
-    def assign(x: pd.Series) -> pd.Series:
-        return pd.Series(shared.value[0].assign(_vectors(x)), dtype="int32")
+    index = fit(seen, max(lists, math.isqrt(rows.count())), parts, codes, k)
+    shared = spark.sparkContext.broadcast((index, seen))  # the sample's bound is this one's
+
+    @F.pandas_udf("list int, radius double")
+    def assign(x: pd.Series) -> pd.DataFrame:
+        index, x = shared.value[0], _vectors(x)
+        own = index.assign(x)
+        return pd.DataFrame({"list": own.astype(np.int32), "radius": np.linalg.norm(x - index.centroids[own], axis=1)})
+
+    indexed = materialise(rows.withColumn("at", assign("embedding")).select("vec_id", "embedding", "at.*"), "lists")
+    sizes = indexed.groupBy("list").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"), F.max("radius").alias("radius"))
+    radii = np.full(len(index.centroids), -np.inf)
+    for r in sizes.select("list", "radius").collect():
+        radii[r.list] = r.radius
+    longest = float((np.linalg.norm(index.centroids, axis=1) + radii).max())
+    sizes = sizes.select("list", "blocks")
 
     @F.pandas_udf("lists array<int>, floor double")
     def probe(x: pd.Series) -> pd.DataFrame:
-        """The lists to probe, and a score under which no row can be among the k best: 2k rows of the sample, in these lists, beat it."""
-        index, seen, seen_list = shared.value
-        q = _vectors(x)
-        near, floor = index.nearest_lists(q), np.full(len(q), -np.inf)
-        for at in range(0, len(q) if len(seen) > 2 * k else 0, 256):
-            probed = np.zeros((len(q[at : at + 256]), len(index.centroids)), bool)
-            np.put_along_axis(probed, near[at : at + 256], True, 1)
-            scores = np.where(probed[:, seen_list], q[at : at + 256] @ seen.T, -np.inf)
-            floor[at : at + 256] = -np.partition(-scores, 2 * k, axis=1)[:, 2 * k] - 1e-9
-        return pd.DataFrame({"lists": list(near.astype(np.int32)), "floor": floor})
-
-    indexed = materialise(rows.withColumn("list", assign("embedding")), "lists")
-    sizes = indexed.groupBy("list").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"))
+        """The lists to probe, and a score that 2k rows of the sample beat: no row under it can be among the k best."""
+        index, seen = shared.value
+        lists, floors = [], []
+        for at in range(0, len(x), 256):
+            q = _vectors(x[at : at + 256])
+            floor = np.full(len(q), -np.inf)
+            if len(seen) > 2 * k:
+                floor = -np.partition(-(q @ seen.T), 2 * k, axis=1)[:, 2 * k] - SLACK * longest * np.linalg.norm(q, axis=1)
+            may = ~(index.bounds(q, radii) < floor[:, None])
+            lists += [np.flatnonzero(m).astype(np.int32) for m in may]
+            floors.append(floor)
+        return pd.DataFrame({"lists": lists, "floor": np.concatenate(floors) if floors else np.zeros(0)})
+
     # one row a list, and lists are a parameter: this is small whatever the table
     blocked = indexed.join(F.broadcast(sizes), "list").withColumn("block", F.pmod(F.xxhash64("vec_id"), F.col("blocks")).cast("int"))
     probing = asks.withColumn("probe", probe("embedding")).select("vec_id", "embedding", F.col("probe.floor").alias("floor"), F.explode("probe.lists").alias("list"))
@@ -163,28 +159,35 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = 20, sample: int = SA
         x, ids = _vectors(left["embedding"]), left["vec_id"].to_numpy()
         centre = index.centroids[int(left["list"].iloc[0])]
         code = index.encode(x - centre)
+        error = np.linalg.norm(x - centre - index.decode(code, x.shape[1]), axis=1)
         found = []
         for at in range(0, len(right), 256):
             part = right.iloc[at : at + 256]
             q, qid = _vectors(part["embedding"]), part["vec_id"].to_numpy()
+            norm = np.linalg.norm(q, axis=1)
             table = index.tables(q)
             near = np.repeat((q @ centre)[:, None], len(x), axis=1)
             for m in range(code.shape[1]):
                 near += table[:, m, :][:, code[:, m]]
-            near[qid[:, None] == ids[None, :]] = -np.inf
-            n = min(len(x), max(rerank, k))
-            if n < len(x):
-                # rows with equal codes are taken by smaller id: the row's place breaks ties at the cut
-                order = np.argsort(-near, axis=1, kind="stable")[:, :n]
-            else:
-                order = np.broadcast_to(np.arange(len(x)), near.shape)
-            exact = np.einsum("qd,qnd->qn", q, x[order])
-            chosen = ids[order]
-            exact[chosen == qid[:, None]] = -np.inf
-            top = np.lexsort((chosen, -exact), axis=1)[:, :k]
-            s, v = np.take_along_axis(exact, top, 1), np.take_along_axis(chosen, top, 1)
-            ok = np.isfinite(s) & (s >= part["floor"].to_numpy()[:, None])
-            found.append(pd.DataFrame({"query_id": np.repeat(qid[:, None], top.shape[1], 1)[ok], "vec_id": v[ok], "score": s[ok]}))
+            same = qid[:, None] == ids[None, :]
+            off = norm[:, None] * (error + SLACK * longest)
+            cut = part["floor"].to_numpy()
+            if len(x) > k:
+                least = np.where(same, -np.inf, near - off)
+                cut = np.maximum(cut, -np.partition(-least, k - 1, axis=1)[:, k - 1])
+            may = ~same & ~(near + off < cut[:, None])
+            # rounding depends on a row's place in a matrix product, so that it only picks; what goes on is summed row by row
+            rough = np.where(may, q @ x.T, -np.inf)
+            if len(x) > k:
+                kth = -np.partition(-rough, k - 1, axis=1)[:, k - 1]
+                may &= ~(rough < (kth - SLACK * longest * norm)[:, None])
+            i, j = np.nonzero(may)
+            exact = np.concatenate([np.zeros(0), *(np.einsum("nd,nd->n", q[i[n : n + 65536]], x[j[n : n + 65536]]) for n in range(0, len(i), 65536))])
+            order = np.lexsort((ids[j], -exact, i))
+            i, j, exact = i[order], j[order], exact[order]
+            place = np.arange(len(i)) - np.searchsorted(i, i)
+            ok = (place < k) & ~(exact < part["floor"].to_numpy()[i])
+            found.append(pd.DataFrame({"query_id": qid[i[ok]], "vec_id": ids[j[ok]], "score": exact[ok]}))
         return pd.concat(found)
 
     near = blocked.select("list", "block", "vec_id", "embedding").groupBy("list", "block").cogroup(probing.select("list", "block", "vec_id", "embedding", "floor").groupBy("list", "block")).applyInPandas(scan, out_schema)
