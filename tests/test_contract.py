@@ -1,5 +1,6 @@
 import json
 
+import duckdb
 import pytest
 from oracle import compare, views
 
@@ -63,3 +64,9 @@ def test_guided_learns_faster_than_walks_and_random_sums(spark, sf):
     at = {m: {r.n_constraints: r.square_error for r in QUERIES[f"error_curve_{m}"](spark, sf).collect()} for m in ("guided", "random", "walk")}
     assert at["guided"][26] < at["random"][26]
     assert all(at["guided"][n] < e for n, e in at["walk"].items() if 1 < n <= 26)
+
+
+def test_equal_prices_go_to_the_smallest_key(spark, sf, tmp_path):
+    path = tmp_path / "lineitem.parquet"
+    duckdb.sql(f"copy (select l_orderkey + k * 1000000 as l_orderkey, l.* exclude (l_orderkey) from range(4) r(k), '{sf}/lineitem.parquet' l order by k) to '{path}'")
+    compare(QUERIES["aggregate_statistics"](spark, str(tmp_path)), views(str(tmp_path)), ORACLES["aggregate_statistics"])
