@@ -70,3 +70,9 @@ def test_equal_prices_go_to_the_smallest_key(spark, sf, tmp_path):
     path = tmp_path / "lineitem.parquet"
     duckdb.sql(f"copy (select l_orderkey + k * 1000000 as l_orderkey, l.* exclude (l_orderkey) from range(4) r(k), '{sf}/lineitem.parquet' l order by k) to '{path}'")
     compare(QUERIES["aggregate_statistics"](spark, str(tmp_path)), views(str(tmp_path)), ORACLES["aggregate_statistics"])
+
+
+@pytest.mark.parametrize("name", ["stream_dwell", "stream_sessions", "stream_daily_visits"])
+def test_streams_answer_through_files(spark, sf, name):
+    df = QUERIES[name](spark, sf)
+    assert df.inputFiles() and not [t for t in spark.catalog.listTables() if t.name.startswith("cube_")]
