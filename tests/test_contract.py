@@ -49,7 +49,7 @@ CHECKS = {
     "summarise_dim": lambda rows: len(rows) <= 9 and all(r.gain >= 0 for r in rows),
     "walk_views_visited": lambda rows: len(rows) == 13 and all(len(json.loads(r.view)["shown"]) <= 2 for r in rows),
     "timed_walk": lambda rows: all(a.at < b.at <= a.at + 2 * b.n_cells for a, b in zip(rows, rows[1:])),
-    "table_function_walk": lambda rows: len(rows) == 18 and all(1 <= len(r.shown.split("*")) <= 2 and r.gone not in r.shown.split("*") for r in rows),
+    "table_function_walk": lambda rows: len(rows) == 6 * len({r.seed for r in rows}) > 18 and all(1 <= len(r.shown.split("*")) <= 2 and r.gone not in r.shown.split("*") for r in rows),
     "best_in_order_vs_sequential": lambda rows: {r.measure for r in rows} == {"of_all_to_learn", "of_sequential", "precision"} and all(0 <= r.value for r in rows),
 }
 
@@ -76,3 +76,27 @@ def test_equal_prices_go_to_the_smallest_key(spark, sf, tmp_path):
 def test_streams_answer_through_files(spark, sf, name):
     df = QUERIES[name](spark, sf)
     assert df.inputFiles() and not [t for t in spark.catalog.listTables() if t.name.startswith("cube_")]
+
+
+def test_worked_examples_follow_their_table(spark, tmp_path):
+    duckdb.sql(f"copy (select unnest([5.0, 5.0, 11.0, 33.0, 50.0]) as l_quantity) to '{tmp_path}/lineitem.parquet'")
+    duckdb.sql(f"copy (select 7 as user_id, 1 as event_id, 'view' as event_type, timestamp '2024-01-01' as ts union all select 7, 2, 'click', '2024-01-02' union all select 8, 3, 'click', '2024-01-01' union all select 8, 4, 'view', '2024-01-02') to '{tmp_path}/events.parquet'")
+    con = views(str(tmp_path))
+    for name in ("fit_ten_cell_1", "fit_ten_cell_2", "fit_ten_cell_3_pair", "fit_ten_cell_3_range", "queue_dedupe"):
+        compare(QUERIES[name](spark, str(tmp_path)), con, ORACLES[name])
+    own = {r.cell: r.expected for r in QUERIES["fit_ten_cell_2"](spark, str(tmp_path)).collect()}
+    assert own[1] == pytest.approx(21 / 104 / 5, abs=1e-8) and own[10] == pytest.approx(83 / 104 / 5, abs=1e-8)
+    assert {(r.kept, r.n_users) for r in QUERIES["queue_dedupe"](spark, str(tmp_path)).collect()} == {("event_type*day", 2), ("event_type", 1)}
+    assert {r.seed for r in QUERIES["table_function_walk"](spark, str(tmp_path)).collect()} == {7, 8}
+
+
+def test_ten_cells_of_the_worked_example():
+    import numpy as np
+
+    from cube_explorer.operators.system import Fact, System
+
+    own = System(np.ones(10), np.full(10, 0.1), np.full(10, 0.1))
+    for rows, target in ((range(10), 1.0), (range(5), 0.75), ((2, 6), 0.5)):
+        own.add([Fact(np.array(rows), target, float(len(rows)))])
+    own.fit(1e-13, 2000)
+    assert own.expected == pytest.approx([0.09375, 0.09375, 0.375, 0.09375, 0.09375, 0.03125, 0.125, 0.03125, 0.03125, 0.03125], abs=1e-8)
